@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, mixing, quality_rules, sharding, url_reputation
+from . import byte_bpe, chat, classifier, mixing, quality_rules, sharding, url_reputation
 from .common import Scratch, table
 
 
@@ -26,11 +26,21 @@ def op2_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tdroute import _tokenizer_assets
+
+    return byte_bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = quality_rules.assess(table(spark, sf_dir, "documents"), Scratch(spark, "op4"), ["doc_id"])
     return judged.select("doc_id", *quality_rules.MEASURES, "base_failed", "kept")
 
 
+def op6_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return classifier.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(table(spark, sf_dir, "documents"), Scratch(spark, "op7"))
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
@@ -46,7 +56,9 @@ def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op2_chat": op2_chat,
+    "op3_byte_bpe": op3_byte_bpe,
     "op4_quality_rules": op4_quality_rules,
+    "op6_classifier": op6_classifier,
     "op7_mixing": op7_mixing,
     "op8_url_reputation": op8_url_reputation,
     "op10_sharding": op10_sharding,
