@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_bpe, chat, classifier, mixing, quality_rules, sharding, url_reputation
+from . import byte_bpe, chat, classifier, minhash, mixing, quality_rules, sharding, url_reputation
 from .common import Scratch, table
 
 
@@ -37,6 +37,10 @@ def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("doc_id", *quality_rules.MEASURES, "base_failed", "kept")
 
 
+def op5_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"), Scratch(spark, "op5"), words=4, percent=80)
+
+
 def op6_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classifier.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -58,6 +62,7 @@ QUERIES = {
     "op2_chat": op2_chat,
     "op3_byte_bpe": op3_byte_bpe,
     "op4_quality_rules": op4_quality_rules,
+    "op5_minhash": op5_minhash,
     "op6_classifier": op6_classifier,
     "op7_mixing": op7_mixing,
     "op8_url_reputation": op8_url_reputation,
