@@ -5,10 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_bpe, chat, classifier, minhash, mixing, quality_rules, sharding, url_reputation
+from . import byte_bpe, chat, classifier, minhash, mixing, quality_rules, sharding, suffix_dedup, url_reputation
 from .common import Scratch, table
 
 
+def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return suffix_dedup.digest(docs, suffix_dedup.repeats(docs, Scratch(spark, "op1")))
+
+
 def op2_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = " ".join(["</s>[INST]", "ok", "[/INST]"])
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
@@ -59,6 +64,7 @@ def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_suffix_dedup": op1_suffix_dedup,
     "op2_chat": op2_chat,
     "op3_byte_bpe": op3_byte_bpe,
     "op4_quality_rules": op4_quality_rules,
