@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_bpe, chat, classifier, minhash, mixing, quality_rules, sharding, suffix_dedup, url_reputation
+from . import byte_bpe, chat, classifier, minhash, mixing, nn_descent, quality_rules, sharding, suffix_dedup, url_reputation
 from .common import Scratch, table
 
 
@@ -59,6 +59,10 @@ def op8_url_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_reputation.judge(table(spark, sf_dir, "pages"), table(spark, sf_dir, "labels"), Scratch(spark, "op8"))
 
 
+def op9_nn_descent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nn_descent.near_duplicates(table(spark, sf_dir, "embeddings"), Scratch(spark, "op9"), threshold=0.93)
+
+
 def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(table(spark, sf_dir, "documents"), Scratch(spark, "op10"))
 
@@ -72,6 +76,7 @@ QUERIES = {
     "op6_classifier": op6_classifier,
     "op7_mixing": op7_mixing,
     "op8_url_reputation": op8_url_reputation,
+    "op9_nn_descent": op9_nn_descent,
     "op10_sharding": op10_sharding,
 }
 
