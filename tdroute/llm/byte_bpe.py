@@ -14,6 +14,7 @@ import base64
 import hashlib
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
@@ -146,6 +147,30 @@ def decode(encoded: DataFrame, path: str, pattern: str | None = None) -> DataFra
     return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, data binary")
 
 
+def encode_checked(docs: DataFrame, path: str, pattern: str | None = None) -> DataFrame:
+    """doc_id, n_tokens, ids, exact (the ids decode to the text's bytes)."""
+    shared = _model(docs.sparkSession, path, pattern)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = codec(*shared.value)
+        for big in batches:
+            for at in range(0, big.num_rows, 1000):  # ids of a few megabytes of text at a time
+                b = big.slice(at, 1000)
+                lines, exact = [], []
+                for t in _texts(b):
+                    parts = c.parts(t)
+                    lines.append(",".join(p[1] for p in parts))
+                    exact.append(b"".join(p[2] for p in parts) == t.encode())
+                counts = np.array([x.count(",") + 1 if x else 0 for x in lines], np.int64)
+                flat = np.fromstring(",".join(x for x in lines if x), np.int32, sep=",")
+                ids = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)), pa.array(flat))
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(counts), ids, pa.array(exact)], ["doc_id", "n_tokens", "ids", "exact"])
+
+    rows = docs.select("doc_id", "text")
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    return rows.mapInArrow(run, f"doc_id {kind}, n_tokens long, ids array<int>, exact boolean")
+
+
 def round_trip(docs: DataFrame, path: str, pattern: str | None = None) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256: each text is encoded, its ids decoded, and both are digested."""
     shared = _model(docs.sparkSession, path, pattern)
