@@ -256,10 +256,10 @@ def falling(segments, end, eps=1e-9) -> list[Segment]:
     least = None  # (value, anchor, pred, departure, new)
     upto = None
 
-    def wait(lo, hi):
+    def wait(lo, hi, still_new=False):
         m, anchor, pred, dep, new = least
         if hi > lo:
-            out.append(Segment(lo, hi, m, m, WAIT, anchor, pred, dep, dep, new))
+            out.append(Segment(lo, hi, m, m, WAIT, anchor, pred, dep, dep, new or still_new))
 
     def reach(s, t, v):
         return (v, s.anchor if s.kind == WAIT else t, s.pred, departure(s, t), s.new)
@@ -286,7 +286,7 @@ def falling(segments, end, eps=1e-9) -> list[Segment]:
             out.append(clip(s, x, s.hi))
             least = reach(s, s.hi, s.c_hi)
         else:
-            wait(s.lo, s.hi)
+            wait(s.lo, s.hi, s.kind == WAIT and s.new)
         upto = s.hi if upto is None else max(upto, s.hi)
     if least is not None and upto < end:
         wait(upto, end)
