@@ -55,9 +55,12 @@ class Scratch:
 def release_shuffles(spark: SparkSession) -> None:
     """Shuffle files go once the driver's garbage is collected; between the steps of a long job that is worth asking for."""
     import gc
+    import time
 
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # what the first round finds unused is removed by the second
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.5)
 
 
 def broadcast_if_small(df: DataFrame, max_rows: int = 50_000) -> DataFrame:

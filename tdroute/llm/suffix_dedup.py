@@ -33,9 +33,9 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, release_shuffles
 
-LENGTH, GRAM, BATCHES, CROWD, REMEMBERED = 100, 32, 3, 1000, 300_000
-#: windows per piece of a very long text
-PIECE = 1 << 22
+LENGTH, GRAM, BATCHES, CROWD, REMEMBERED = 100, 32, 3, 1000, 100_000
+#: windows per piece of a very long text; documents that a worker unpacks at a time
+PIECE, UNPACKED = 1 << 20, 200
 _ODD, _MIX, _LOW = np.uint64(0x5851F42D4C957F2D), np.uint64(0x9E3779B97F4A7C15), np.uint64(0xFFFFFF)
 SETTLED, ENTRY, RIVAL = 0, 1, 2
 ROW = "kind int, g long, f long, doc long, a int, lo int, hi int"
@@ -79,6 +79,13 @@ def runs(text: bytes, length: int = LENGTH, gram: int = GRAM):
     return [np.concatenate(x) for x in zip(*found)] if found else None
 
 
+def _few(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The batches in slices of UNPACKED rows, since texts and spans take much more room as Python objects."""
+    for b in batches:
+        for at in range(0, b.num_rows, UNPACKED):
+            yield b.slice(at, UNPACKED)
+
+
 def _rows(columns: list) -> pa.RecordBatch:
     kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32()]
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], _FIELDS)
@@ -91,8 +98,8 @@ def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
         import xxhash
 
         digest, first = xxhash.xxh3_64_intdigest, {}
-        for b in batches:
-            out: list[list] = [[] for _ in _FIELDS]
+        out: list[list] = [[] for _ in _FIELDS]
+        for b in _few(batches):
             for doc, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist()):
                 data = (text or "").encode()
                 found = runs(data, length, gram)
@@ -119,10 +126,10 @@ def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
                 if open_hi >= 0:
                     for c, v in zip(out, (SETTLED, f - 2**63, 0, doc, 0, open_lo, open_hi)):
                         c.append(v)
-                if len(out[0]) > 200_000:
+                if len(out[0]) > 20_000:
                     yield _rows(out)
                     out = [[] for _ in _FIELDS]
-            yield _rows(out)
+        yield _rows(out)
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
     return rows.mapInArrow(run, ROW)
@@ -218,6 +225,13 @@ class IndexFamily:
             self.scratch.drop(f"{old}-level")
             self.scratch.drop(f"{old}-entries")
 
+    def close(self) -> None:
+        """Drops the levels of a family that takes no further batch."""
+        for _, name, _ in self.levels:
+            for part in (f"{name}/kind={ENTRY}", f"{name}-level", f"{name}-entries"):
+                self.scratch.drop(part)
+        self.levels = []
+
 
 def _contexts(docs: DataFrame, rivals: DataFrame, length: int) -> DataFrame:
     """g, doc, lo, t: the text of each rival run."""
@@ -225,7 +239,7 @@ def _contexts(docs: DataFrame, rivals: DataFrame, length: int) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("doc"), F.col("text").cast("binary").alias("text")).join(wanted, "doc")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in _few(batches):
             g, doc, lo, t = [], [], [], []
             for d, text, rs in zip(b.column("doc").to_pylist(), b.column("text").to_pylist(), b.column("r").to_pylist()):
                 for r in rs:
@@ -251,7 +265,7 @@ def compare_rivals(contexts: DataFrame, scratch: Scratch, length: int = LENGTH,
 
     def by_gram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         gram, seen = None, set()
-        for b in batches:
+        for b in _few(batches):
             docs, los, his = [], [], []
             for g, doc, lo, t in zip(*(b.column(c).to_pylist() for c in ("g", "doc", "lo", "t"))):
                 if g != gram:
@@ -306,12 +320,15 @@ def repeats(docs: DataFrame, scratch: Scratch, batches: int = BATCHES, length: i
             part = part.where(F.col("doc_id") <= edges[k])
         family.ingest(part, last=k == len(edges))
         release_shuffles(docs.sparkSession)
+    family.close()
     found = family.results[0]
     for r in family.results[1:]:
         found = found.unionByName(r)
     rivals = found.where(F.col("kind") == RIVAL).select("g", "doc", "lo", "hi").distinct()
     contexts = scratch.keep(_contexts(docs, rivals, length), "contexts")
+    release_shuffles(docs.sparkSession)
     compared = scratch.keep(compare_rivals(contexts, scratch, length), "compared")
+    scratch.drop("contexts")
     release_shuffles(docs.sparkSession)
     return found.where(F.col("kind") == SETTLED).select("doc", "lo", "hi").unionByName(compared)
 
@@ -337,7 +354,7 @@ def digest(docs: DataFrame, found: DataFrame, length: int = LENGTH) -> DataFrame
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in _few(batches):
             rows: list[list] = [[], [], [], []]
             for text, spans in zip(b.column("text").to_pylist(), b.column("_spans").to_pylist()):
                 data = (text or "").encode()
@@ -362,7 +379,8 @@ def strip(docs: DataFrame, found: DataFrame, length: int = LENGTH) -> DataFrame:
 
     def run(texts, spans):
         out = []
-        for text, s in zip(texts.to_pylist(), spans.to_pylist()):
+        for k in range(len(texts)):
+            text, s = texts[k].as_py(), spans[k].as_py()
             data = (text or "").encode()
             parts, at = [], 0
             for lo, hi in _merged(s, length, len(data)):
