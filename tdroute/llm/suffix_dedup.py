@@ -290,21 +290,33 @@ def compare_rivals(contexts: DataFrame, scratch: Scratch, length: int = LENGTH,
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        for b in batches:
-            h, docs, ps = [], [], []
+        first: dict[bytes, tuple[int, int]] = {}  # repeats within the task are told here and need no shuffle
+        for b in _few(batches):
+            h, docs, ps, again = [], [], [], []
+            if len(first) > REMEMBERED:
+                first.clear()
             for doc, lo, t in zip(*(b.column(c).to_pylist() for c in ("doc", "lo", "t"))):
                 for k in range(len(t) - length + 1):
-                    h.append(xxhash.xxh3_128_digest(t[k : k + length]))
+                    x = xxhash.xxh3_128_digest(t[k : k + length])
+                    was = first.get(x)
+                    known = was is not None and was < (doc, lo + k)
+                    if not known:
+                        first[x] = (doc, lo + k)
+                    h.append(x)
                     docs.append(doc)
                     ps.append(lo + k)
+                    again.append(known)
             if docs:
                 x = np.frombuffer(b"".join(h), np.int64).reshape(-1, 2)
-                yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1]), pa.array(docs, pa.int64()), pa.array(ps, pa.int32())], ["h1", "h2", "doc", "p"])
-
-    single = contexts.join(crowds, "g", "left_semi").mapInArrow(windows, "h1 long, h2 long, doc long, p int")
-    first = single.groupBy("h1", "h2").agg(F.min(F.struct("doc", "p")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    again = single.join(first, ["h1", "h2"]).where(F.struct("doc", "p") != F.col("first"))
-    return found.unionByName(again.select("doc", F.col("p").alias("lo"), F.col("p").alias("hi")))
+                yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1]), pa.array(docs, pa.int64()), pa.array(ps, pa.int32()), pa.array(again)], ["h1", "h2", "doc", "p", "again"])
+
+    single = contexts.join(crowds, "g", "left_semi").mapInArrow(windows, "h1 long, h2 long, doc long, p int, again boolean")
+    single = scratch.keep(single, "windows")
+    rest = single.where("NOT again").select("h1", "h2", "doc", "p")
+    first = rest.groupBy("h1", "h2").agg(F.min(F.struct("doc", "p")).alias("first"), F.count("*").alias("n")).where("n > 1")
+    later = rest.join(first, ["h1", "h2"]).where(F.struct("doc", "p") != F.col("first")).select("doc", "p")
+    told = single.where("again").select("doc", "p").unionByName(later)
+    return found.unionByName(told.select("doc", F.col("p").alias("lo"), F.col("p").alias("hi")))
 
 
 def repeats(docs: DataFrame, scratch: Scratch, batches: int = BATCHES, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
