@@ -6,10 +6,11 @@ CHUNKS * (ERRORS + 1) symbols have, by the pigeonhole principle, a chunk with ER
 entered once for each choice of ERRORS symbols left out, and equal entries meet. At a similarity of 0.8 a pair is over that
 threshold with a probability of about 2e-4. Links are confirmed on whole sets.
 
-Work stays in proportion to the input: equal sets are one class from the start; of an entry's classes each is compared with
-the least one only; classes already in one component need no further link; and of what is left, the classes outside an
-entry's largest component are compared with the entry's others. All pairs that an entry proposes across components are
-decided, so no cap is needed.
+Equal sets are one class from the start; of an entry's classes each is compared with the least one only; and classes already
+in one component need no further link. What is left are entries with classes of several components. Their classes outside
+the entry's largest component meet the entry's others block by block, where signatures, and longer sketches made for these
+classes alone, decide on the spot which pairs are worth the comparison of their sets; a pair is looked at in the first
+entry that it shares only. No pair is dropped for the number of its partners.
 
 Nulls: a null text has an empty set, which links with nothing (as have texts without words). Repeated rows are copies of
 each other. Rows with a null doc_id are left out. An empty table gives an empty result. Only doc_id and text are read.
@@ -31,10 +32,14 @@ CHUNKS, CHUNK, ERRORS = 12, 5, 1
 SYMBOLS = CHUNKS * CHUNK
 #: a proposed pair with more differing symbols is not worth the comparison of its sets
 MOST_DIFFERENCES = 28
+#: minima in a sketch of leftover classes, of a byte each, and the standard deviations allowed below the expected agreement
+SKETCH, DEVIATIONS = 512, 4.0
+#: classes of one entry that meet in one task
+BLOCK = 512
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _rng = np.random.default_rng(20240229)
-_MULTIPLY = _rng.integers(1, 2**63, SYMBOLS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-_ADD = _rng.integers(0, 2**63, SYMBOLS, dtype=np.uint64)
+_MULTIPLY = _rng.integers(1, 2**63, SYMBOLS + SKETCH, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_ADD = _rng.integers(0, 2**63, SYMBOLS + SKETCH, dtype=np.uint64)
 _PLACE = _rng.integers(1, 2**63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -68,9 +73,9 @@ def shingles(text: str | None, words: int) -> np.ndarray:
     return np.unique(s)
 
 
-def signatures(sets: list[np.ndarray]) -> np.ndarray:
-    """One row of symbols for each non-empty set."""
-    out = np.empty((len(sets), SYMBOLS), np.uint16)
+def signatures(sets: list[np.ndarray], functions: range = range(SYMBOLS)) -> np.ndarray:
+    """One row of symbols for each non-empty set, one symbol for each of the hash functions."""
+    out = np.empty((len(sets), len(functions)), np.uint16)
     at, step = 0, 0
     while at < len(sets):
         to, total = at, 0
@@ -79,9 +84,9 @@ def signatures(sets: list[np.ndarray]) -> np.ndarray:
             to += 1
         flat = np.concatenate(sets[at:to])
         starts = np.cumsum([0, *map(len, sets[at : to - 1])])
-        for k in range(SYMBOLS):
+        for column, k in enumerate(functions):
             least = np.minimum.reduceat(flat * _MULTIPLY[k] + _ADD[k], starts)
-            out[at:to, k] = (least * _MIX) >> np.uint64(48)
+            out[at:to, column] = (least * _MIX) >> np.uint64(48)
         at = to
     return out
 
@@ -112,7 +117,7 @@ def sign(docs: DataFrame, words: int) -> DataFrame:
 
 
 def entries(classes: DataFrame) -> DataFrame:
-    """key, id: each class under each chunk with ERRORS = 1 of its symbols left out."""
+    """key, slot, id: each class under each chunk with ERRORS = 1 of its symbols left out; slot tells which."""
     left = [(c, d, [c * CHUNK + j for j in range(CHUNK) if j != d]) for c in range(CHUNKS) for d in range(CHUNK)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -126,9 +131,10 @@ def entries(classes: DataFrame) -> DataFrame:
                 for j in cols:
                     key = (key ^ sig[:, j]) * _MIX
                     key ^= key >> np.uint64(31)
-                yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(ids)], ["key", "id"])
+                slot = np.full(len(ids), c * CHUNK + d, np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(slot), pa.array(ids)], ["key", "slot", "id"])
 
-    return classes.select("id", "sig").mapInArrow(run, "key long, id long")
+    return classes.select("id", "sig").mapInArrow(run, "key long, slot int, id long")
 
 
 def near(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
@@ -169,6 +175,19 @@ class Linker:
         texts = self.docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(broadcast_if_small(ids, 500_000), "id")
         return self.scratch.keep(texts.mapInArrow(run, "id long, s array<long>"), name)
 
+    def sketches(self, ids: DataFrame) -> DataFrame:
+        """id, sketch of the wanted classes."""
+        words = self.words
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                if b.num_rows:
+                    found = signatures([shingles(t, words) for t in b.column("text").to_pylist()], range(SYMBOLS, SYMBOLS + SKETCH))
+                    yield pa.RecordBatch.from_arrays([b.column("id"), pa.array([r.tobytes() for r in found.astype(np.uint8)], pa.binary())], ["id", "sketch"])
+
+        texts = self.docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(broadcast_if_small(ids, 500_000), "id")
+        return texts.mapInArrow(run, "id long, sketch binary").dropDuplicates(["id"])
+
     def across(self, pairs: DataFrame) -> DataFrame:
         """The pairs whose ends are not yet in one component."""
         if self.labels is None:
@@ -177,21 +196,25 @@ class Linker:
         told = pairs.join(one("a"), "a", "left").join(one("b"), "b", "left")
         return told.where("coalesce(c_a, a) <> coalesce(c_b, b)").select(*pairs.columns)
 
-    def confirm(self, pairs: DataFrame) -> None:
-        """Decides all pairs (a, b, differ): first the most alike partner of each class, then what is still across."""
+    def confirm(self, pairs: DataFrame, at_once: bool = False) -> None:
+        """Decides all pairs (a, b, differ): first the most alike partner of each class, then what is still across.
+
+        at_once: all in one go, for pairs that are across and seldom links.
+        """
         k = self.step = self.step + 1
         pairs = self.scratch.keep(pairs, f"pairs-{k}")
         if pairs.isEmpty():
             return
         ids = self.scratch.keep(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), f"ids-{k}")
         sets = self.sets(ids, f"sets-{k}")
-        for turn in range(3):
-            todo = self.across(pairs)
-            if turn < 2:
+        turns = 1 if at_once else 3
+        for turn in range(turns):
+            todo = self.scratch.keep(self.across(pairs), f"todo-{k}-{turn}") if turn else pairs
+            if turn == turns - 1:
+                chosen = todo.select("a", "b")
+            else:
                 best = todo.groupBy("b").agg(F.min_by("a", F.struct("differ", "a")).alias("a"))
                 chosen = self.scratch.keep(best.select("a", "b"), f"chosen-{k}-{turn}")
-            else:
-                chosen = self.scratch.keep(todo.select("a", "b"), f"chosen-{k}-{turn}")
             if chosen.isEmpty():
                 break
             one = lambda x: sets.select(F.col("id").alias(x), F.col("s").alias(f"s_{x}"))
@@ -199,7 +222,8 @@ class Linker:
             common = F.size(F.array_intersect("s_a", "s_b"))
             sure = both.select("a", "b", common.alias("i"), (F.size("s_a") + F.size("s_b") - common).alias("u"))
             sure = self.scratch.keep(sure.where(f"100 * i >= {self.percent} * u").select("a", "b"), f"sure-{k}-{turn}")
-            pairs = self.scratch.keep(todo.join(chosen, ["a", "b"], "left_anti"), f"rest-{k}-{turn}") if turn < 2 else pairs
+            if turn < turns - 1:
+                pairs = self.scratch.keep(todo.join(chosen, ["a", "b"], "left_anti"), f"rest-{k}-{turn}")
             edges = sure
             if self.labels is not None:
                 edges = edges.unionByName(self.labels.select(F.col("id").alias("a"), F.col("component").alias("b")))
@@ -220,7 +244,7 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, words: int = 5, percent:
     proposed = keys.withColumnRenamed("id", "b").join(least, "key").where("a <> b").select("a", "b").distinct()
     linker = Linker(docs, words, percent, scratch)
     linker.confirm(near(scratch.keep(proposed, "stars"), reps, percent))
-    linker.confirm(near(scratch.keep(_leftover(entries(reps), linker.labels, scratch), "leftover"), reps, percent))
+    linker.confirm(leftover(reps, linker, percent), at_once=True)
     found = full.select("doc_id", "n", "h1", "h2").join(classes.select("h1", "h2", "id"), ["h1", "h2"])
     if linker.labels is not None:
         found = found.join(linker.labels, "id", "left").withColumn("component_id", F.coalesce("component", "id"))
@@ -232,15 +256,78 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, words: int = 5, percent:
     )
 
 
-def _leftover(keys: DataFrame, labels: DataFrame | None, scratch: Scratch) -> DataFrame:
-    """Pairs (a, b) of one entry but of two components: classes outside the entry's largest component against all others."""
+def _first_shared(equal: np.ndarray) -> np.ndarray:
+    """For rows of equal symbols: the slot of the first entry that both signatures share."""
+    by_chunk = equal.reshape(len(equal), CHUNKS, CHUNK)
+    count = by_chunk.sum(2)
+    chunk = (count >= CHUNK - ERRORS).argmax(1)
+    at = np.arange(len(equal))
+    left_out = np.where(count[at, chunk] == CHUNK, 0, (~by_chunk[at, chunk]).argmax(1))
+    return chunk * CHUNK + left_out
+
+
+def _admitted(group: pa.Table, percent: int) -> pa.RecordBatch:
+    """a, b, differ of the pairs of one entry, or of two of its blocks, that sizes, signatures and sketches admit."""
+    ids, comp, most, n, x, y, slot = (group.column(c).to_numpy() for c in ("id", "c", "most", "n", "x", "y", "slot"))
+    mine = group.column("mine").to_numpy()
+    sig = np.frombuffer(b"".join(group.column("sig").to_pylist()), np.uint16).reshape(-1, SYMBOLS)
+    sketch = np.frombuffer(b"".join(group.column("sketch").to_pylist()), np.uint8).reshape(-1, SKETCH)
+    j = percent / 100
+    expected = j + (1 - j) / 256
+    fewest = SKETCH * (expected - DEVIATIONS * (expected * (1 - expected) / SKETCH) ** 0.5)
+    out: list[list[np.ndarray]] = [[], [], []]
+    for i in np.flatnonzero(comp != most):
+        ok = (comp != comp[i]) & (100 * np.minimum(n, n[i]) >= percent * np.maximum(n, n[i]))
+        ok &= (comp == most) | (ids > ids[i])  # a pair of two outsiders once
+        ok &= (mine != mine[i]) | (x == y)  # pairs of one block belong to the block's own task
+        k = np.flatnonzero(ok)
+        if not len(k):
+            continue
+        equal = sig[k] == sig[i]
+        same = equal.sum(1)
+        good = (same >= SYMBOLS - MOST_DIFFERENCES) & (_first_shared(equal) == slot[i])
+        k = k[good]
+        agree = (sketch[k] == sketch[i]).sum(1)
+        k, agree = k[agree >= fewest], agree[agree >= fewest]
+        for c, v in zip(out, (np.minimum(ids[k], ids[i]), np.maximum(ids[k], ids[i]), SKETCH - agree)):
+            c.append(v)
+    cols = [np.concatenate(c) if c else np.empty(0, np.int64) for c in out]
+    return pa.RecordBatch.from_arrays([pa.array(cols[0].astype(np.int64)), pa.array(cols[1].astype(np.int64)), pa.array(cols[2].astype(np.int32))], ["a", "b", "differ"])
+
+
+def leftover(reps: DataFrame, linker: Linker, percent: int) -> DataFrame:
+    """a, b, differ: the pairs still worth a comparison of sets, of classes that share an entry but no component."""
+    scratch, labels, keys = linker.scratch, linker.labels, entries(reps)
     if labels is not None:
-        keys = keys.join(labels, "id", "left").select("key", "id", F.coalesce("component", "id").alias("c"))
+        keys = keys.join(labels, "id", "left").select("key", "slot", "id", F.coalesce("component", "id").alias("c"))
     else:
-        keys = keys.select("key", "id", F.col("id").alias("c"))
+        keys = keys.select("key", "slot", "id", F.col("id").alias("c"))
     per = keys.groupBy("key", "c").agg(F.count("*").alias("n"))
-    largest = per.groupBy("key").agg(F.count("*").alias("k"), F.max_by("c", F.struct("n", "c")).alias("most")).where("k > 1")
-    mixed = scratch.keep(keys.join(largest.select("key", "most"), "key"), "mixed")
-    few = mixed.where("c <> most").select("key", F.col("id").alias("x"), F.col("c").alias("cx"))
-    pairs = few.join(mixed.select("key", F.col("id").alias("y"), F.col("c").alias("cy")), "key").where("cx <> cy")
-    return pairs.select(F.greatest("x", "y").alias("b"), F.least("x", "y").alias("a")).distinct()
+    mixed = per.groupBy("key").agg(F.count("*").alias("k"), F.max_by("c", F.struct("n", "c")).alias("most"), F.sum("n").alias("s")).where("k > 1")
+    mixed = mixed.select("key", "most", F.ceil(F.col("s") / BLOCK).cast("int").alias("blocks"))
+    rows = scratch.keep(keys.join(mixed, "key"), "mixed")
+    ids = scratch.keep(rows.select("id").distinct(), "mixed-ids")
+    known = scratch.keep(linker.sketches(ids).join(reps, "id"), "sketches")
+    rows = rows.withColumn("mine", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = rows.withColumn("x", F.least("mine", "other")).withColumn("y", F.greatest("mine", "other"))
+    rows = rows.select("key", "slot", "x", "y", "mine", "id", "c", "most").join(known, "id")
+    names = ["key", "x", "y"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for b in batches:
+            t = pa.Table.from_batches([b]) if held is None else pa.concat_tables([held, pa.Table.from_batches([b])])
+            if not t.num_rows:
+                continue
+            cols = [t.column(c).to_numpy() for c in names]
+            cut = [0, *(np.flatnonzero(np.any([np.diff(c) != 0 for c in cols], axis=0)) + 1).tolist()]
+            for lo, hi in zip(cut, cut[1:]):
+                if hi - lo > 1:
+                    yield _admitted(t.slice(lo, hi - lo), percent)
+            held = t.slice(cut[-1])  # about two blocks
+        if held is not None:
+            yield _admitted(held, percent)
+
+    parts = max(1, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return rows.repartition(parts, *names).sortWithinPartitions(*names).mapInArrow(run, "a long, b long, differ int")
