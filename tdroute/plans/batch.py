@@ -53,7 +53,7 @@ def local_batch(net, queries: DataFrame, solver: str = "whole", tasks: int = 8)
             rows = [
                 (q["query_id"], *(float(x) if k > 1 else x for k, x in enumerate(stop)))
                 for q in b.to_pylist()
-                for stop in retrieve(solve(net.value, Query(**q)))
+                for stop in retrieve(solve(net.value, Query(**q), prune=True))
             ]
             cols = list(zip(*rows)) if rows else [[]] * 7
             kinds = [pa.int64(), pa.int32(), pa.int64(), *[pa.float64()] * 4]

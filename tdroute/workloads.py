@@ -96,7 +96,7 @@ def compare(local, net, q, workload, cell, method):
 
     began, effort = perf_counter(), {}
     if method in ("lds", "lds_banded"):
-        s = (local.solve_whole if method == "lds" else local.solve_banded)(net, q)
+        s = local.solve_whole(net, q) if method == "lds" else local.solve_banded(net, q, prune=True)
         stops, effort = local.retrieve(s), s.effort | {"labels": len(s.labels)}
         feasible = bool(stops)
     else:
