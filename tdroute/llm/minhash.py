@@ -205,7 +205,8 @@ class Linker:
         pairs = self.scratch.keep(pairs, f"pairs-{k}")
         if pairs.isEmpty():
             return
-        ids = self.scratch.keep(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), f"ids-{k}")
+        ends = [pairs.select(F.col(x).alias("id")).distinct() for x in ("a", "b")]
+        ids = self.scratch.keep(ends[0].unionByName(ends[1]).distinct(), f"ids-{k}")
         sets = self.sets(ids, f"sets-{k}")
         turns = 1 if at_once else 3
         for turn in range(turns):
