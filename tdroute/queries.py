@@ -14,6 +14,8 @@ from .streaming import profiles
 
 #: the tick setting: instants of one batch on the lane graph
 T1, T2, TD = 40_000, 40_060, 40_400
+#: the longest distance of the sweeps registered here; workloads.sweep runs all
+MOST = 12
 PARKING = {"none": "1 = 0", "some": "v % 5 = 1", "all": "1 = 1"}
 
 
@@ -206,12 +208,12 @@ def _grid_batch(spark, d, n: int = 4):
 
 
 def whole_answer_grid(spark, d):
-    e, p, k, q, _ = _grid_batch(spark, d)
+    e, p, k, q, _ = _grid_batch(spark, d, 2)
     return rounds.answer(rounds.solve_whole(e, p, k, q), q)
 
 
 def banded_answer_grid(spark, d):
-    e, p, k, q, _ = _grid_batch(spark, d)
+    e, p, k, q, _ = _grid_batch(spark, d, 2)
     return rounds.answer(rounds.solve_banded(e, p, k, q, band=300.0), q)
 
 
@@ -227,40 +229,40 @@ def schedule_audit(spark, d):
 
 
 def method_comparison(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W1", queries=6))
+    return metrics.mean_on_road(workloads.sweep(spark, d, "W1", most=MOST, queries=6))
 
 
 def method_comparison_ring(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W2", "ring", queries=4))
+    return metrics.mean_on_road(workloads.sweep(spark, d, "W2", "ring", most=4, queries=3))
 
 
 def window_sweep(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W3", queries=4, methods=("lds", "iterated", "fastest", "earliest")))
+    return metrics.mean_on_road(workloads.sweep(spark, d, "W3", most=5, queries=4, methods=("lds", "iterated", "fastest", "earliest")))
 
 
 def density_sweep(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W4", queries=3, methods=("lds", "iterated", "fastest")))
+    return metrics.mean_on_road(workloads.sweep(spark, d, "W4", most=5, queries=3, methods=("lds", "iterated", "fastest")))
 
 
 def parking_sweep(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W5", queries=4, methods=("lds",)))
+    return metrics.mean_on_road(workloads.sweep(spark, d, "W5", most=MOST, queries=4, methods=("lds",)))
 
 
 def saving_cube(spark, d):
-    return metrics.saving_cube(workloads.sweep(spark, d, "W1", queries=4))
+    return metrics.saving_cube(workloads.sweep(spark, d, "W1", most=MOST, queries=4))
 
 
 def label_turning_points(spark, d):
-    e, p, k, q, _ = _grid_batch(spark, d)
+    e, p, k, q, _ = _grid_batch(spark, d, 2)
     return rounds.label_size(rounds.solve_whole(e, p, k, q))
 
 
 def search_effort(spark, d):
-    return metrics.effort(workloads.sweep(spark, d, "W5", queries=3, methods=("lds", "lds_banded", "fastest"))).drop("seconds")
+    return metrics.effort(workloads.sweep(spark, d, "W5", most=MOST, queries=3, methods=("lds", "lds_banded", "fastest"))).drop("seconds")
 
 
 def ranking(spark, d):
-    return metrics.ranking(workloads.sweep(spark, d, "W1", queries=6))
+    return metrics.ranking(workloads.sweep(spark, d, "W1", most=MOST, queries=6))
 
 
 def tour_layers(spark, d):

@@ -26,9 +26,10 @@ def distances(table, n: int) -> tuple[int, ...]:
     return next(d for least, d in table if n >= least)
 
 
-def cells(name: str, n: int, graph: str = "grid") -> list[dict]:
-    """The cells of a sweep: workload, cell, distance, window, density, parking."""
+def cells(name: str, n: int, graph: str = "grid", most: int | None = None) -> list[dict]:
+    """The cells of a sweep: workload, cell, distance, window, density, parking. most: the longest distance asked for."""
     table = distances(GRID_DISTANCES if graph == "grid" else RING_HOPS, n)
+    table = tuple(d for d in table if most is None or d <= most) or (min(table[0], most),)
     mid = table[1] if len(table) > 1 else table[0]
     base = {"workload": name, "graph": graph, "distance": mid, "window": 4 * HOUR, "density": 100, "parking": 10}
     sweeps = {
@@ -106,12 +107,12 @@ def compare(local, net, q, workload, cell, method):
     return (workload, cell, q.query_id, method, *told, perf_counter() - began, *counts)
 
 
-def sweep(spark: SparkSession, sf_dir: str, name: str, graph: str = "grid", **how) -> DataFrame:
-    """All cells of a sweep."""
+def sweep(spark: SparkSession, sf_dir: str, name: str, graph: str = "grid", most: int | None = None, **how) -> DataFrame:
+    """All cells of a sweep, up to a longest distance."""
     edges, points = (x.cache() for x in graph_tables(spark, sf_dir, graph))
     n = graphs.vertices(edges).count()
     out = None
-    for cell in cells(name, n, graph):
+    for cell in cells(name, n, graph, most):
         rows = run_cell(spark, (edges, points), cell, **how)
         out = rows if out is None else out.unionByName(rows)
     return out
