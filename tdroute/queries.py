@@ -284,7 +284,7 @@ def truck_rests(spark, d):
 
     rows = [tuple(q) for i in range(10) if (q := workloads.make_query(net.value, i, 4, 600.0, 5400.0))]
     s = local_batch(net, spark.createDataFrame(rows, QUERIES))
-    return s.groupBy("query_id").agg(F.sum("drive_to_next").alias("on_road"), F.count_if("wait >= 900").alias("rests"))
+    return s.groupBy("query_id").agg(F.sum("drive_to_next").alias("on_road"), F.count_if(F.col("wait") >= 900).alias("rests"))
 
 
 def night_penalty(spark, d):
