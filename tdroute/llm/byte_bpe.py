@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 #: cuts whose ids a worker remembers; the memory starts anew beyond
-REMEMBERED = 200_000
+REMEMBERED = 400_000
 
 
 def byte_characters() -> list[str]:
