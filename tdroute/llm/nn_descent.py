@@ -2,8 +2,9 @@
 
 Equal vectors of a label form one class. A first graph links neighbours in the order of a random projection within buckets
 of random hyperplanes. Then, round by round, the vectors in each other's lists (both directions, ``k`` each) are compared
-around every vector, and lists keep their ``k`` best; only pairs with an entry of the last round count. After each round the
-recall of links is audited for a bounded sample of vectors against all rows; refinement ends once it holds, or at ``rounds``.
+around every vector, and lists keep their ``k`` best; only pairs with an entry of the last round count. A link stays in the
+components once it is seen, whether or not a list has room for it, and a list that holds links only keeps the ``k`` best of
+other components as well, so that groups of near copies still find each other. After each round the recall of links is audited for a bounded sample of vectors against all rows; refinement ends once it holds, or at ``rounds``.
 
 Links are the pairs at or above the threshold. A list in which every entry is above it is saturated: its vector can have
 more links than it holds. Such lists are enlarged to all members of the vector's component in the graph of links, compared
@@ -119,22 +120,32 @@ def first_graph(classes: DataFrame, tables: int = TABLES, reach: int = REACH, le
     return dealt.repartition(parts, *key).sortWithinPartitions(*key, "at", "id").mapInArrow(linked, "u long, v long, sim double")
 
 
-def best(graph: DataFrame, k: int) -> DataFrame:
-    """The k best of each list; fresh tells entries that came in last."""
+def best(graph: DataFrame, labels: DataFrame, k: int, threshold: float) -> DataFrame:
+    """The k best of each list and, where all of them are links, the k best of other components too; fresh tells entries that came in last.
+
+    r is the rank in the list, rf that among the entries of other components (null for the vector's own).
+    """
     once = graph.groupBy("u", "v").agg(F.max("sim").alias("sim"), F.min("fresh").alias("fresh"))
-    ranked = once.withColumn("r", F.row_number().over(Window.partitionBy("u").orderBy(F.desc("sim"), "v")))
-    return ranked.where(F.col("r") <= k).select("u", "v", "sim", "fresh")
+    of = lambda x: labels.select(F.col("id").alias(x), F.col("component").alias(f"c_{x}"))
+    told = once.join(of("u"), "u", "left").join(of("v"), "v", "left").withColumn("foreign", F.coalesce("c_u", "u") != F.coalesce("c_v", "v"))
+    order = Window.partitionBy("u").orderBy(F.desc("sim"), "v").rowsBetween(Window.unboundedPreceding, 0)
+    ranked = told.withColumn("r", F.count("*").over(order)).withColumn("rf", F.when(F.col("foreign"), F.count_if("foreign").over(order)))
+    ranked = ranked.withColumn("kth", F.max(F.when(F.col("r") == k, F.col("sim"))).over(Window.partitionBy("u")))
+    return ranked.where((F.col("r") <= k) | ((F.col("rf") <= k) & (F.col("kth") >= threshold))).select("u", "v", "sim", "fresh", "r", "rf")
 
 
-def refine(graph: DataFrame, classes: DataFrame, k: int) -> DataFrame:
-    """Proposals (u, v, sim) from comparing, around every vector, the members of its two lists; better than the lists' worst only."""
+def refine(graph: DataFrame, classes: DataFrame, labels: DataFrame, k: int, threshold: float) -> DataFrame:
+    """Proposals (u, v, sim) from comparing, around every vector, the members of its two lists: all links between components, and what is better than a list's worst."""
     back = graph.withColumn("r", F.row_number().over(Window.partitionBy("v").orderBy(F.desc("sim"), "u"))).where(F.col("r") <= k)
     around = graph.select("u", "v", "fresh").unionByName(back.select(F.col("v").alias("u"), F.col("u").alias("v"), "fresh"))
     around = around.groupBy("u", "v").agg(F.max("fresh").alias("fresh"))
-    worst = graph.groupBy("u").agg(F.when(F.count("*") >= k, F.min("sim")).otherwise(-2.0).alias("worst"))
-    member = classes.join(worst.withColumnRenamed("u", "id"), "id", "left").select(
-        F.col("id").alias("v"), "embedding", F.coalesce("worst", F.lit(-2.0)).alias("worst")
-    )
+    at_k = lambda r: F.coalesce(F.max(F.when(F.col(r) == k, F.col("sim"))), F.lit(-2.0))
+    worst = graph.groupBy("u").agg(at_k("r").alias("worst"), at_k("rf").alias("far"))
+    worst = worst.withColumn("far", F.when(F.col("worst") >= threshold, F.col("far")).otherwise(F.col("worst")))
+    member = classes.join(worst.withColumnRenamed("u", "id"), "id", "left").join(labels, "id", "left").select(
+        F.col("id").alias("v"), "embedding", F.coalesce("worst", F.lit(-2.0)).alias("worst"), F.coalesce("far", F.lit(-2.0)).alias("far"),
+        F.coalesce("component", "id").alias("component"),
+    )
     met = around.join(member, "v")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -146,25 +157,27 @@ def refine(graph: DataFrame, classes: DataFrame, k: int) -> DataFrame:
                 continue
             cut = np.flatnonzero(np.diff(u)) + 1
             last = cut[-1] if len(cut) else 0
-            yield from _around(t.slice(0, last))
-            held = t.slice(last)  # 2 k rows at most are of one vector
+            yield from _around(t.slice(0, last), threshold)
+            held = t.slice(last)  # 3 k rows at most are of one vector
         if held is not None:
-            yield from _around(held)
+            yield from _around(held, threshold)
 
     parts = max(1, int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     return met.repartition(parts, "u").sortWithinPartitions("u", "v").mapInArrow(compare, "u long, v long, sim double")
 
 
-def _around(t: pa.Table) -> Iterator[pa.RecordBatch]:
+def _around(t: pa.Table, threshold: float) -> Iterator[pa.RecordBatch]:
     if not t.num_rows:
         return
-    u, v, fresh, worst = (t.column(c).to_numpy() for c in ("u", "v", "fresh", "worst"))
+    u, v, fresh, worst, far, of = (t.column(c).to_numpy() for c in ("u", "v", "fresh", "worst", "far", "component"))
     unit = _by_length(t.column("embedding"))
     out: list[list[np.ndarray]] = [[], [], []]
     for lo, hi in zip(*(lambda c: (np.concatenate([[0], c]), np.concatenate([c, [len(u)]])))(np.flatnonzero(np.diff(u)) + 1)):
         x = unit(lo, hi)
         s = x @ x.T
-        i, j = np.nonzero(((fresh[lo:hi, None] > 0) | (fresh[None, lo:hi] > 0)) & (s > worst[lo:hi, None]))
+        other = of[lo:hi, None] != of[None, lo:hi]
+        wanted = (s > np.where(other, far[lo:hi, None], worst[lo:hi, None])) | (other & (s >= threshold))
+        i, j = np.nonzero(((fresh[lo:hi, None] > 0) | (fresh[None, lo:hi] > 0)) & wanted)
         ok = i != j
         for c, z in zip(out, (v[lo:hi][i[ok]], v[lo:hi][j[ok]], s[i[ok], j[ok]])):
             c.append(z)
@@ -242,18 +255,23 @@ def near_duplicates(table: DataFrame, scratch: Scratch, threshold: float = 0.93,
     good = vectors(table)
     classes = good.groupBy("label", "dim", "embedding").agg(F.min("vec_id").alias("id"), F.count("*").alias("n"))
     classes = scratch.keep(classes, "classes")
-    graph = scratch.keep(best(first_graph(classes).withColumn("fresh", F.lit(1)), k), "graph-0")
-    labels, found = None, 0.0
+    labels = good.sparkSession.createDataFrame([], "id long, component long")
+    graph, found = None, 0.0
+    proposed = scratch.keep(first_graph(classes).withColumn("fresh", F.lit(1)), "proposed-0")
     for r in range(1, rounds + 1):
-        links = graph.where(F.col("sim") >= threshold).select(F.col("u").alias("a"), F.col("v").alias("b"))
+        # a link stays once it is seen, whether or not a list has room for it
+        links = proposed.where(F.col("sim") >= threshold).select(F.col("u").alias("a"), F.col("v").alias("b"))
+        links = links.unionByName(labels.select(F.col("id").alias("a"), F.col("component").alias("b")))
         labels = scratch.keep(components(links, scratch, f"cc-{r}"), f"labels-{r}")
         found = audit(classes, labels, threshold, audited)
         if r == rounds or (r > 2 and found >= recall):
             break
-        after = graph.withColumn("fresh", F.lit(0)).unionByName(refine(graph, classes, k).withColumn("fresh", F.lit(1)))
-        graph = scratch.keep(best(after, k), f"graph-{r}")
+        after = proposed if graph is None else graph.withColumn("fresh", F.lit(0)).drop("r", "rf").unionByName(proposed)
+        graph = scratch.keep(best(after, labels, k, threshold), f"graph-{r}")
         if graph.where("fresh = 1").isEmpty():
             break
+        proposed = scratch.keep(refine(graph, classes, labels, k, threshold).withColumn("fresh", F.lit(1)), f"proposed-{r}")
+        scratch.drop(f"proposed-{r - 1}")
     counts = count_links(classes, labels, threshold)
     told = classes.join(labels, "id", "left").join(counts, "id", "left")
     told = told.select("id", "label", "dim", "embedding", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "id").alias("component_id"))

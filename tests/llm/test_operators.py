@@ -233,3 +233,27 @@ def test_op10_sharding(spark, docs, empty):
     assert max(load.values()) <= 1.005 * sum(load.values()) / 8 + 2 * max(r.size for r in rows)
     assert rows and {r.law for r in rows} == {"bytes"} and set(load) <= set(range(8))
     assert sharding.shard(empty, Scratch(spark, "t10e")).count() == 0
+
+
+def _cliques(dim, sizes, rng):
+    """Unit vectors in pairs of tight groups whose centres are at 0.95, each pair far from the others."""
+    out = []
+    for n in sizes:
+        a, b = rng.standard_normal((2, dim))
+        a /= np.linalg.norm(a)
+        b -= a * (a @ b)
+        b /= np.linalg.norm(b)
+        for c in (a, 0.95 * a + np.sqrt(1 - 0.95**2) * b):
+            out.append(c + 0.03 / np.sqrt(dim) * rng.standard_normal((n, dim)))
+    return np.concatenate(out)
+
+
+@pytest.mark.parametrize("n,pairs", [(20, 1), (40, 8)])
+def test_op9_links_between_full_lists(spark, n, pairs):
+    """Lists are full of a vector's own group, yet the links to the other group count."""
+    x = _cliques(32, [n] * pairs, np.random.default_rng(3))
+    t = spark.createDataFrame([(k, [float(a) for a in v], 1) for k, v in enumerate(x)], "vec_id long, embedding array<float>, label int")
+    told = {r.vec_id: r for r in nn_descent.near_duplicates(t, Scratch(spark, "t9f"), 0.93).collect()}
+    for k in range(len(x)):
+        first = k // (2 * n) * 2 * n
+        assert (told[k].n_links, told[k].component_id, told[k].kept) == (2 * n - 1, first, k == first)
