@@ -6,6 +6,8 @@ Rounds drive every changed row along all edges and keep what became less; a park
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -85,16 +87,18 @@ def latest_ticks(edges: DataFrame, ticks: DataFrame, queries: DataFrame, max_rou
     return states.groupBy("query_id", "v").agg(F.max("t").alias("ld"))
 
 
-def hops(edges: DataFrame, sources: DataFrame, max_hops: int = 1000) -> DataFrame:
-    """query_id, v, hops of the fewest edges, breadth first. sources: query_id, v."""
+def hops(edges: DataFrame, sources: DataFrame, max_hops: int | None = None) -> DataFrame:
+    """query_id, v, hops of the fewest edges, breadth first until nothing new is met. sources: query_id, v."""
     rounds = Rounds(edges.sparkSession, "hops")
+    out = rounds.keep(edges.select(F.col("src").alias("v"), "dst").distinct(), "edges")
     seen = rounds.keep(sources.select("query_id", "v", F.lit(0).alias("hops")), "seen-0")
     frontier = seen
-    for k in range(1, max_hops + 1):
-        step = frontier.join(edges.select(F.col("src").alias("v"), "dst"), "v").select("query_id", F.col("dst").alias("v")).distinct()
+    for k in count(1) if max_hops is None else range(1, max_hops + 1):
+        step = frontier.join(out, "v").select("query_id", F.col("dst").alias("v")).distinct()
         frontier = rounds.keep(step.join(seen, ["query_id", "v"], "left_anti").withColumn("hops", F.lit(k)), f"frontier-{k}")
         if frontier.isEmpty():
             break
         seen = rounds.keep(seen.unionByName(frontier), f"seen-{k}")
         rounds.drop(f"seen-{k - 1}")
+        rounds.drop(f"frontier-{k - 1}")
     return seen

@@ -130,7 +130,7 @@ def active_windows_lane(spark, d):
 
 def static_shortest_grid(spark, d):
     start = spark.sql("SELECT 1L AS query_id, 0L AS v")
-    return ticks.hops(graphs.grid_edges(spark, d), start, 20).select("v", F.col("hops").cast("long").alias("hops"))
+    return ticks.hops(graphs.grid_edges(spark, d), start).select("v", F.col("hops").cast("long").alias("hops"))
 
 
 def tick_labels_lane(spark, d):

@@ -69,3 +69,15 @@ def test_streams_equal_their_batch_twins(spark, tmp_path):
     job.awaitTermination(120)
     assert spark.read.parquet(str(tmp_path / "out")).count() > 0
     assert os.listdir(tmp_path / "out")
+
+
+def test_static_shortest_grid_reaches_every_vertex(spark):
+    edges = {}
+    for r in queries.QUERIES["grid_edges"](spark, SF).collect():
+        edges.setdefault(r.src, []).append(r.dst)
+    true, front = {0: 0}, [0]
+    while front:
+        front = [w for v in front for w in edges.get(v, []) if w not in true and not true.update({w: true[v] + 1})]
+    assert max(true.values()) > 20
+    told = {r.v: r.hops for r in queries.QUERIES["static_shortest_grid"](spark, SF).collect()}
+    assert told == true
