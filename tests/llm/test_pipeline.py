@@ -57,3 +57,39 @@ def test_empty(spark, tmp_path):
         stage(spark, docs, SF).write.parquet(str(tmp_path / name))
         docs = spark.read.parquet(str(tmp_path / name))
     assert docs.count() == 0
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Rows with null ids and with one id for equal and for different texts; every text is unlike the others."""
+    some = [r for r in spark.read.parquet(f"{SF}/documents.parquet").orderBy("doc_id").collect() if len(r.text or "") > 300][:3]
+    word = lambda k, j: "".join(chr(97 + (k * 7919 + j * 104729 + i * i * 31) // (i + 1) % 26) for i in range(6))
+    ids = [None, None, None, 5, 5, 5, 6, 7]
+    kinds = [0, 1, 2, 3, 3, 4, 5, 6]
+    rows = [some[0].asDict() | {"doc_id": i, "text": " ".join(f"{word(k, j)}{k}x{j}" for j in range(80))} for i, k in zip(ids, kinds)]
+    return spark.createDataFrame([tuple(r[c] for c in spark.read.parquet(f"{SF}/documents.parquet").columns) for r in rows], spark.read.parquet(f"{SF}/documents.parquet").schema)
+
+
+def _texts(df):
+    return Counter((r.doc_id, r.text) for r in df.collect())
+
+
+def test_odd_ids_through_near_copies_and_passages(spark, odd, tmp_path):
+    single = corpus_pipeline.near_duplicates(spark, odd, SF)
+    assert single.columns == odd.columns
+    single.write.parquet(str(tmp_path / "single"))
+    single = spark.read.parquet(str(tmp_path / "single"))
+    assert _texts(single) == Counter(set(_texts(odd)))
+    cut = corpus_pipeline.repeated_passages(spark, single, SF)
+    assert cut.columns == odd.columns and _texts(cut) == _texts(single)
+
+
+def test_odd_ids_through_mixture(spark, odd):
+    from tdroute.llm import mixing
+    from tdroute.llm.common import Scratch
+
+    want = sum(r.taken // r.size for r in mixing.mix(odd, Scratch(spark, "odd")).collect())
+    got = _texts(corpus_pipeline.mixture(spark, odd, SF))
+    rows = _texts(odd)
+    assert sum(got.values()) == want and all(got[k] <= 2 * n for k, n in rows.items())
+    assert any(k[0] is None for k in got) and set(got) <= set(rows)
