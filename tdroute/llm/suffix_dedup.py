@@ -111,6 +111,8 @@ def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
                 for g, a, lo, hi in zip(*(x.tolist() for x in found)):
                     f = digest(data[lo : hi + length], a - lo)
                     was = first.get(f)
+                    if was == (doc, lo):  # a repeated row
+                        continue
                     if was is not None and was < (doc, lo):
                         if lo == open_hi + 1:
                             open_hi = hi
@@ -140,7 +142,7 @@ def merge_scan(arrays: DataFrame) -> DataFrame:
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None  # the last first-of-its-text row, and whether its gram had another text before
-        last = None
+        last, head = None, None  # g and f of the last row, and doc and lo of the first row that has them
         for b in batches:
             if not b.num_rows:
                 continue
@@ -156,8 +158,12 @@ def merge_scan(arrays: DataFrame) -> DataFrame:
             new[1:] = (g[1:] != g[:-1]) | (f[1:] != f[:-1])
             new[0] = last != (g[0], f[0])
             last = (g[-1], f[-1])
-            if not new.all():
-                yield _rows([np.full((~new).sum(), SETTLED), *(c[~new] for c in cols)])
+            at = np.maximum.accumulate(np.where(new, np.arange(len(g)), -1))
+            places = [np.where(at < 0, c[0] if head is None else h, c[at]) for c, h in zip((cols[2], cols[4]), head or (0, 0))]
+            head = (places[0][-1], places[1][-1])
+            again = ~new & ((cols[2] != places[0]) | (cols[4] != places[1]))  # repeated rows do not start later
+            if again.any():
+                yield _rows([np.full(again.sum(), SETTLED), *(c[again] for c in cols)])
             firsts = [c[new] for c in cols]
             if held is not None:
                 firsts = [np.concatenate([[h], c]) for h, c in zip(held[0], firsts)]
@@ -264,23 +270,21 @@ def compare_rivals(contexts: DataFrame, scratch: Scratch, length: int = LENGTH,
     few = contexts.join(crowds, "g", "left_anti") if some else contexts
 
     def by_gram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        gram, seen = None, set()
+        gram, seen = None, {}
         for b in _few(batches):
             docs, los, his = [], [], []
             for g, doc, lo, t in zip(*(b.column(c).to_pylist() for c in ("g", "doc", "lo", "t"))):
                 if g != gram:
-                    gram, seen = g, set()
+                    gram, seen = g, {}
                 for k in range(len(t) - length + 1):
                     w = t[k : k + length]
-                    if w in seen:
+                    if seen.setdefault(w, (doc, lo + k)) != (doc, lo + k):
                         if docs and docs[-1] == doc and his[-1] == lo + k - 1:
                             his[-1] += 1
                         else:
                             docs.append(doc)
                             los.append(lo + k)
                             his.append(lo + k)
-                    else:
-                        seen.add(w)
             yield _spans(docs, los, his)
 
     found = few.repartition(parts, "g").sortWithinPartitions("g", "doc", "lo").mapInArrow(by_gram, "doc long, lo int, hi int")

@@ -257,3 +257,14 @@ def test_op9_links_between_full_lists(spark, n, pairs):
     for k in range(len(x)):
         first = k // (2 * n) * 2 * n
         assert (told[k].n_links, told[k].component_id, told[k].kept) == (2 * n - 1, first, k == first)
+
+
+@pytest.mark.parametrize("batches,crowd", [(1, 1000), (2, 2)])
+def test_op1_repeated_rows(spark, docs, batches, crowd, monkeypatch):
+    """Rows of one id and text do not shadow each other, whether one task reads them or several."""
+    monkeypatch.setattr(suffix_dedup.compare_rivals, "__defaults__", (100, crowd))
+    told = lambda d, n: sorted(tuple(r) for r in suffix_dedup.digest(d, suffix_dedup.repeats(d, Scratch(spark, n), batches)).collect())
+    want = told(docs, "t1o")
+    assert any(r[2] for r in want)
+    assert told(docs.union(docs), "t1u") == sorted(want + want)
+    assert told(docs.union(docs).coalesce(1), "t1c") == sorted(want + want)
