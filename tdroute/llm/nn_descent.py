@@ -4,7 +4,10 @@ Equal vectors of a label form one class. A first graph links neighbours in the o
 of random hyperplanes. Then, round by round, the vectors in each other's lists (both directions, ``k`` each) are compared
 around every vector, and lists keep their ``k`` best; only pairs with an entry of the last round count. A link stays in the
 components once it is seen, whether or not a list has room for it, and a list that holds links only keeps the ``k`` best of
-other components as well, so that groups of near copies still find each other. After each round the recall of links is audited for a bounded sample of vectors against all rows; refinement ends once it holds, or at ``rounds``.
+other components as well, so that groups of near copies still find each other. After each round the recall of links is
+audited for a sample of vectors against all rows, which grows until it has seen SEEN links, up to MOST_AUDITED vectors;
+refinement ends once the audit holds. Where it does not hold by ``rounds``, tables are added to the graph, and at MOST_TABLES
+all vectors of a label are compared block by block, which is quadratic but exact.
 
 Links are the pairs at or above the threshold. A list in which every entry is above it is saturated: its vector can have
 more links than it holds. Such lists are enlarged to all members of the vector's component in the graph of links, compared
@@ -29,6 +32,8 @@ from .common import Scratch
 from .components import components
 
 K, TABLES, REACH, LEAF, ROUNDS, AUDITED, RECALL, BLOCK = 12, 8, 6, 16, 6, 200, 0.995, 256
+#: links that an audit has to see, vectors that it may ask for, tables of a graph before all pairs are compared, rows of their blocks
+SEEN, MOST_AUDITED, MOST_TABLES, ALL_BLOCK = 100, 5000, 32, 2048
 
 
 def _matrix(column) -> np.ndarray:
@@ -65,8 +70,8 @@ def _planes(dim: int, table: int, bits: int) -> np.ndarray:
     return np.random.default_rng([dim, table]).standard_normal((dim, bits + 1))
 
 
-def first_graph(classes: DataFrame, tables: int = TABLES, reach: int = REACH, leaf: int = LEAF) -> DataFrame:
-    """u, v, sim: for each table, the ``reach`` next in the order of a projection within a bucket."""
+def first_graph(classes: DataFrame, tables: int = TABLES, reach: int = REACH, leaf: int = LEAF, start: int = 0) -> DataFrame:
+    """u, v, sim: for each table from number start on, the ``reach`` next in the order of a projection within a bucket."""
     sizes = classes.groupBy("label", "dim").agg(F.count("*").alias("c"))
     sized = classes.join(F.broadcast(sizes) if sizes.limit(10_001).count() <= 10_000 else sizes, ["label", "dim"])
     sized = sized.select("id", "label", "dim", F.greatest(F.lit(0), F.ceil(F.log2(F.col("c") / leaf))).cast("int").alias("bits"), "embedding")
@@ -77,7 +82,7 @@ def first_graph(classes: DataFrame, tables: int = TABLES, reach: int = REACH, le
             for d, w in {*zip(dims.tolist(), bits.tolist())}:
                 part = b.filter(pa.array((dims == d) & (bits == w)))
                 x = _matrix(part.column("embedding"))
-                for t in range(tables):
+                for t in range(start, start + tables):
                     y = x @ _planes(d, t, 62)[:, [*range(w), 62]]
                     code = ((y[:, :w] > 0) @ (1 << np.arange(w, dtype=np.int64))).astype(np.int64)
                     n = part.num_rows
@@ -184,8 +189,8 @@ def _around(t: pa.Table, threshold: float) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], ["u", "v", "sim"])
 
 
-def audit(classes: DataFrame, labels: DataFrame, threshold: float, audited: int) -> float:
-    """The share of the true links of ``audited`` vectors (by order of a hash) whose ends are in one component."""
+def audit(classes: DataFrame, labels: DataFrame, threshold: float, audited: int) -> tuple[int, int]:
+    """The number of true links of ``audited`` vectors (by order of a hash), and of those whose ends are in one component."""
     q = classes.orderBy(F.xxhash64("id"), "id").limit(audited).select("id", "label", "embedding").toPandas()
     asked = classes.sparkSession.sparkContext.broadcast([(r.id, r.label, np.asarray(r.embedding, np.float64)) for r in q.itertuples()])
 
@@ -208,7 +213,59 @@ def audit(classes: DataFrame, labels: DataFrame, threshold: float, audited: int)
     one = lambda x: labels.select(F.col("id").alias(x), F.col("component").alias(f"c_{x}"))
     told = true.join(one("a"), "a", "left").join(one("b"), "b", "left")
     row = told.agg(F.count("*").alias("n"), F.count_if(F.col("c_a") == F.col("c_b")).alias("found")).first()
-    return row["found"] / row["n"] if row["n"] else 1.0
+    return row["n"], row["found"]
+
+
+def all_links(classes: DataFrame, labels: DataFrame, threshold: float, block: int = ALL_BLOCK) -> DataFrame:
+    """a, b: links that join all components which any link joins, from comparing all vectors of a label block by block."""
+    member = classes.join(labels, "id", "left").select("label", "dim", "id", F.coalesce("component", "id").alias("component"), "embedding")
+    sizes = member.groupBy("label", "dim").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
+    member = member.join(sizes, ["label", "dim"]).withColumn("mine", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    rows = member.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    # a pair of blocks x <= y is met once
+    rows = rows.select(
+        F.xxhash64("label", "dim").alias("key"), F.col("label").cast("string").alias("label"), "dim",
+        F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "id", "component", "embedding",
+    )
+
+    def joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for b in batches:
+            t = pa.Table.from_batches([b]) if held is None else pa.concat_tables([held, pa.Table.from_batches([b])])
+            if not t.num_rows:
+                continue
+            change = [np.diff(t.column(c).to_numpy()) != 0 for c in ("key", "dim", "x", "y")]
+            bounds = [0, *(np.flatnonzero(np.any(change, axis=0)) + 1).tolist()]
+            for lo, hi in zip(bounds, bounds[1:]):
+                yield _joining(t.slice(lo, hi - lo), threshold)
+            held = t.slice(bounds[-1])  # about two blocks
+        if held is not None:
+            yield _joining(held, threshold)
+
+    parts = max(1, int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return rows.repartition(parts, "key", "x", "y").sortWithinPartitions("key", "dim", "x", "y").mapInArrow(joined, "a long, b long")
+
+
+def _joining(t: pa.Table, threshold: float) -> pa.RecordBatch:
+    """Links between different components and labels equal, at most one fewer than there are components."""
+    of, x, label = t.column("component").to_numpy(), _matrix(t.column("embedding")), np.array(t.column("label").to_pylist())
+    root: dict[int, int] = {}
+
+    def find(c: int) -> int:
+        while root.setdefault(c, c) != c:
+            root[c] = c = root[root[c]]
+        return c
+
+    out: list[list[int]] = [[], []]
+    for lo in range(0, len(of), 512):
+        i, j = np.nonzero((x[lo : lo + 512] @ x.T >= threshold) & (of[lo : lo + 512, None] != of[None, :]) & (label[lo : lo + 512, None] == label[None, :]))
+        if len(i):
+            for a, b in np.unique(np.stack([of[lo + i], of[j]], 1), axis=0).tolist():
+                if find(a) != find(b):
+                    root[find(a)] = find(b)
+                    out[0].append(a)
+                    out[1].append(b)
+    return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], ["a", "b"])
 
 
 def count_links(classes: DataFrame, labels: DataFrame, threshold: float, block: int = BLOCK) -> DataFrame:
@@ -256,21 +313,36 @@ def near_duplicates(table: DataFrame, scratch: Scratch, threshold: float = 0.93,
     classes = good.groupBy("label", "dim", "embedding").agg(F.min("vec_id").alias("id"), F.count("*").alias("n"))
     classes = scratch.keep(classes, "classes")
     labels = good.sparkSession.createDataFrame([], "id long, component long")
-    graph, found = None, 0.0
+    graph, r, tables, total = None, 0, TABLES, classes.count()
     proposed = scratch.keep(first_graph(classes).withColumn("fresh", F.lit(1)), "proposed-0")
-    for r in range(1, rounds + 1):
+    while True:
+        r += 1
         # a link stays once it is seen, whether or not a list has room for it
         links = proposed.where(F.col("sim") >= threshold).select(F.col("u").alias("a"), F.col("v").alias("b"))
         links = links.unionByName(labels.select(F.col("id").alias("a"), F.col("component").alias("b")))
         labels = scratch.keep(components(links, scratch, f"cc-{r}"), f"labels-{r}")
-        found = audit(classes, labels, threshold, audited)
-        if r == rounds or (r > 2 and found >= recall):
+        seen, found = audit(classes, labels, threshold, audited)
+        while seen < SEEN and audited < min(total, MOST_AUDITED):  # too few links say nothing
+            audited = min(8 * audited, MOST_AUDITED)
+            seen, found = audit(classes, labels, threshold, audited)
+        holds = found >= recall * seen and (seen >= SEEN or audited >= total)
+        if holds and r > 2:
             break
         after = proposed if graph is None else graph.withColumn("fresh", F.lit(0)).drop("r", "rf").unionByName(proposed)
         graph = scratch.keep(best(after, labels, k, threshold), f"graph-{r}")
-        if graph.where("fresh = 1").isEmpty():
+        still = graph.where("fresh = 1").isEmpty()
+        if holds and (still or r >= rounds):
+            break
+        if not still and r < rounds:
+            after = refine(graph, classes, labels, k, threshold)
+        elif tables < MOST_TABLES:
+            after, tables = first_graph(classes, tables, start=tables), 2 * tables
+            rounds = max(rounds, r + 2)  # one refinement of what they bring
+        else:
+            links = all_links(classes, labels, threshold).unionByName(labels.select(F.col("id").alias("a"), F.col("component").alias("b")))
+            labels = scratch.keep(components(links, scratch, "cc-all"), "labels-all")
             break
-        proposed = scratch.keep(refine(graph, classes, labels, k, threshold).withColumn("fresh", F.lit(1)), f"proposed-{r}")
+        proposed = scratch.keep(after.withColumn("fresh", F.lit(1)), f"proposed-{r}")
         scratch.drop(f"proposed-{r - 1}")
     counts = count_links(classes, labels, threshold)
     told = classes.join(labels, "id", "left").join(counts, "id", "left")

@@ -268,3 +268,14 @@ def test_op1_repeated_rows(spark, docs, batches, crowd, monkeypatch):
     assert any(r[2] for r in want)
     assert told(docs.union(docs), "t1u") == sorted(want + want)
     assert told(docs.union(docs).coalesce(1), "t1c") == sorted(want + want)
+
+
+def test_op9_rare_links_with_a_poor_graph(spark, monkeypatch):
+    """One pair among many vectors, which neither the graph nor a small sample meets, is found all the same."""
+    x = np.random.default_rng(11).standard_normal((600, 48))
+    x[599] = x[3] + 0.2 * np.linalg.norm(x[3]) / np.sqrt(48) * np.random.default_rng(12).standard_normal(48)
+    t = spark.createDataFrame([(k, [float(a) for a in v], 1) for k, v in enumerate(x)], "vec_id long, embedding array<float>, label int")
+    bare = lambda classes, *a, **how: spark.createDataFrame([(0, 1, -1.0)], "u long, v long, sim double")
+    monkeypatch.setattr(nn_descent, "first_graph", bare)
+    told = {r.vec_id: r for r in nn_descent.near_duplicates(t, Scratch(spark, "t9r"), 0.93, audited=5).collect()}
+    assert [k for k in told if told[k].n_links] in ([3, 599], [599, 3]) and told[599].component_id == 3 and not told[599].kept
