@@ -3,22 +3,27 @@
 A byte goes if a string of LENGTH bytes covers it that also starts earlier (smaller doc_id, or the same document further
 left). The suffix arrays are sparse. In every window of LENGTH bytes the start of the least-hashed gram of GRAM bytes is the
 window's anchor; equal windows have their anchors at equal places, so only suffixes that start at anchors, about one byte in
-35, are indexed. An entry stands for the run of consecutive windows that share its anchor and holds two hashes: that of the
-gram, by which the array is ordered (equal beginnings are neighbours, which is all that matching needs), and that of the
-whole run's text.
-
-Batches arrive in the order of doc_id. A batch's array is merged with the levels of the family in one sorted scan: an entry
-whose run occurs earlier repeats as a whole; entries that share only the gram are compared window by window on their texts
-afterwards. The scan also yields the merged array, so levels of equal size merge as they are read, and there are at most
-logarithmically many. What only later batches would read is not merged.
-
-Runs that repeat within one input task leave it as finished results, one entry for each text, so a passage that a third of
-the documents share reaches the scan once per task. Grams that join more than CROWD different runs are compared through
-hashes of single windows, dealt out by those, the others gram by gram.
+35, are indexed. An entry stands for the run of consecutive windows that share its anchor. It holds the suffix's first GRAM
+bytes, by which an array is sorted, a hash of the whole run's text, by which suffixes with equal beginnings are sorted
+further, and its place; the text itself stays in the documents. Arrays are cut into parts by a hash of those first bytes, so
+suffixes with a common prefix of GRAM bytes are neighbours in one part.
+
+Batches arrive in the order of doc_id. A batch's array is merged with the levels of the family in one sorted scan that
+compares neighbours: an entry whose run occurs earlier is a match as a whole; entries with a common prefix of GRAM bytes or
+more, but other texts, are rivals, whose matches depend on how far their texts agree to both sides. The scan also yields the
+merged array, so levels of equal size merge as they are read, and there are at most logarithmically many.
+
+Rivals are settled in rounds on their texts, byte by byte. In a round, rows that share a core (at first the GRAM bytes) are
+each compared with the earliest of them: the common prefix to the right of the anchor and the common suffix to its left give
+one span of matching windows. What a row has left goes to the next round under longer cores: windows that begin 0 to 17, 18
+to 35, ... bytes before the anchor have 17 bytes less freedom, and so on down to single windows, whose core is the window
+itself. So a row takes part in a bounded number of comparisons, however many rows share its core, and no group is gathered.
+Texts that a task has met before leave it as spans, not as rows of the next round.
 
 Nulls: a null text is empty. Texts under LENGTH bytes lose nothing and take nothing. Rows with a null doc_id are reported
-unchanged. Rows of one doc_id count as one document: they do not shadow each other at equal positions. An empty table gives
-an empty result. Only doc_id and text are read.
+unchanged. Rows of one doc_id count as one document: they do not shadow each other at equal positions. Very long texts are
+hashed in pieces of PIECE windows; a run that a piece cuts counts as two. An empty table gives an empty result. Only doc_id
+and text are read.
 """
 
 from __future__ import annotations
@@ -31,15 +36,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, release_shuffles
+from .common import Scratch, broadcast_if_small, release_shuffles
 
-LENGTH, GRAM, BATCHES, CROWD, REMEMBERED = 100, 32, 3, 1000, 100_000
-#: windows per piece of a very long text; documents that a worker unpacks at a time
-PIECE, UNPACKED = 1 << 20, 200
+LENGTH, GRAM, BATCHES, REMEMBERED = 100, 32, 3, 100_000
+#: windows per piece of a very long text; documents that a worker unpacks at a time; parts of a core's windows in the next round
+PIECE, UNPACKED, FANOUT = 1 << 20, 200, 4
 _ODD, _MIX, _LOW = np.uint64(0x5851F42D4C957F2D), np.uint64(0x9E3779B97F4A7C15), np.uint64(0xFFFFFF)
 SETTLED, ENTRY, RIVAL = 0, 1, 2
-ROW = "kind int, g long, f long, doc long, a int, lo int, hi int"
-_FIELDS = ["kind", "g", "f", "doc", "a", "lo", "hi"]
+#: place: first window, then 12 bits each for the anchor's distance from it and the number of further windows;
+#: SETTLED rows have no s, their first window in place and their last in f
+ROW = "kind int, s binary, f long, doc long, place long"
+_ROW = pa.schema([("kind", pa.int32()), ("s", pa.binary()), ("f", pa.int64()), ("doc", pa.int64()), ("place", pa.int64())])
+_FIELDS = _ROW.names
 
 
 def _powers(width: int) -> list[tuple[int, np.uint64]]:
@@ -52,7 +60,7 @@ def _powers(width: int) -> list[tuple[int, np.uint64]]:
 
 
 def runs(text: bytes, length: int = LENGTH, gram: int = GRAM):
-    """Arrays (gram hash, anchor, first window, last window) of the runs of windows that share an anchor."""
+    """Arrays (anchor, first window, last window) of the runs of windows that share an anchor."""
     n = len(text) - length + 1
     found = []
     for at in range(0, max(n, 0), PIECE):
@@ -75,7 +83,7 @@ def runs(text: bytes, length: int = LENGTH, gram: int = GRAM):
         cut = np.flatnonzero(np.diff(a)) + 1
         lo = np.concatenate([[0], cut])
         hi = np.concatenate([cut, [len(a)]]) - 1
-        found.append((h[a[lo]].view(np.int64), a[lo] + at, lo + at, hi + at))
+        found.append((a[lo] + at, lo + at, hi + at))
     return [np.concatenate(x) for x in zip(*found)] if found else None
 
 
@@ -87,8 +95,7 @@ def _few(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _rows(columns: list) -> pa.RecordBatch:
-    kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32()]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], _FIELDS)
+    return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, _ROW)], schema=_ROW)
 
 
 def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
@@ -99,6 +106,11 @@ def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
 
         digest, first = xxhash.xxh3_64_intdigest, {}
         out: list[list] = [[] for _ in _FIELDS]
+
+        def add(*row) -> None:
+            for c, v in zip(out, row):
+                c.append(v)
+
         for b in _few(batches):
             for doc, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist()):
                 data = (text or "").encode()
@@ -108,7 +120,7 @@ def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
                 if len(first) > REMEMBERED:
                     first.clear()
                 open_lo = open_hi = -2
-                for g, a, lo, hi in zip(*(x.tolist() for x in found)):
+                for a, lo, hi in zip(*(x.tolist() for x in found)):
                     f = digest(data[lo : hi + length], a - lo)
                     was = first.get(f)
                     if was == (doc, lo):  # a repeated row
@@ -118,77 +130,72 @@ def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
                             open_hi = hi
                             continue
                         if open_hi >= 0:
-                            for c, v in zip(out, (SETTLED, f - 2**63, 0, doc, 0, open_lo, open_hi)):
-                                c.append(v)
+                            add(SETTLED, None, open_hi, doc, open_lo)
                         open_lo, open_hi = lo, hi
                         continue
                     first[f] = (doc, lo)
-                    for c, v in zip(out, (ENTRY, g, f - 2**63, doc, a, lo, hi)):
-                        c.append(v)
+                    add(ENTRY, data[a : a + gram], f - 2**63, doc, lo << 24 | (a - lo) << 12 | (hi - lo))
                 if open_hi >= 0:
-                    for c, v in zip(out, (SETTLED, f - 2**63, 0, doc, 0, open_lo, open_hi)):
-                        c.append(v)
+                    add(SETTLED, None, open_hi, doc, open_lo)
                 if len(out[0]) > 20_000:
                     yield _rows(out)
-                    out = [[] for _ in _FIELDS]
+                    for c in out:
+                        c.clear()
         yield _rows(out)
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
     return rows.mapInArrow(run, ROW)
 
 
-def merge_scan(arrays: DataFrame) -> DataFrame:
-    """Scans arrays merged in the order of (g, f, doc, lo): SETTLED runs, RIVALs (runs whose gram has other texts), the merged array's ENTRYs."""
+def merge_scan(arrays: DataFrame, gram: int = GRAM) -> DataFrame:
+    """Scans arrays merged in the order of (s, f, doc, place): SETTLED runs, RIVALs (runs with the prefix of another text), the merged array's ENTRYs."""
+
+    def marked(rows: pa.RecordBatch, kind: int) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(np.full(rows.num_rows, kind, np.int32)), *rows.columns[1:]], schema=_ROW)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = None  # the last first-of-its-text row, and whether its gram had another text before
-        last, head = None, None  # g and f of the last row, and doc and lo of the first row that has them
+        held, twin = None, False  # the last row that is the first of its text, and whether its prefix had another text before
         for b in batches:
-            if not b.num_rows:
-                continue
-            kind, *cols = (b.column(c).to_numpy() for c in _FIELDS)
-            done = kind == SETTLED
+            b = pa.RecordBatch.from_arrays(b.columns, schema=_ROW)
+            done = b.column("kind").to_numpy() == SETTLED
             if done.any():
                 yield b.filter(pa.array(done))
-                cols = [c[~done] for c in cols]
-            if not len(cols[0]):
+                b = b.filter(pa.array(~done))
+            if not b.num_rows:
                 continue
-            g, f = cols[0], cols[1]
-            new = np.ones(len(g), bool)
-            new[1:] = (g[1:] != g[:-1]) | (f[1:] != f[:-1])
-            new[0] = last != (g[0], f[0])
-            last = (g[-1], f[-1])
-            at = np.maximum.accumulate(np.where(new, np.arange(len(g)), -1))
-            places = [np.where(at < 0, c[0] if head is None else h, c[at]) for c, h in zip((cols[2], cols[4]), head or (0, 0))]
-            head = (places[0][-1], places[1][-1])
-            again = ~new & ((cols[2] != places[0]) | (cols[4] != places[1]))  # repeated rows do not start later
+            t = b if held is None else pa.concat_batches([held, b])
+            f, doc, place = (t.column(c).to_numpy() for c in _FIELDS[2:])
+            s = np.frombuffer(b"".join(t.column("s").to_pylist()), np.uint8).reshape(-1, gram)
+            # the common prefix of neighbours; whether it covers the run is told by the hash of the run's text
+            shared = (s[1:] == s[:-1]).all(1)
+            new = np.concatenate([[True], ~shared | (f[1:] != f[:-1])])
+            at = np.maximum.accumulate(np.where(new, np.arange(len(f)), 0))
+            again = ~new & ((doc != doc[at]) | (place != place[at]))  # repeated rows do not start later
             if again.any():
-                yield _rows([np.full(again.sum(), SETTLED), *(c[again] for c in cols)])
-            firsts = [c[new] for c in cols]
-            if held is not None:
-                firsts = [np.concatenate([[h], c]) for h, c in zip(held[0], firsts)]
-            if not len(firsts[0]):
-                continue
-            same = firsts[0][1:] == firsts[0][:-1]
-            before = np.concatenate([[held[1] if held is not None else False], same])
-            rival = before[:-1] | same
-            yield _rows([np.full(len(rival), ENTRY), *(c[:-1] for c in firsts)])
-            yield _rows([np.full(int(rival.sum()), RIVAL), *(c[:-1][rival] for c in firsts)])
-            held = ([c[-1] for c in firsts], bool(before[-1]))
+                lo = place[again] >> 24
+                yield _rows([np.full(len(lo), SETTLED), pa.nulls(len(lo), pa.binary()), lo + (place[again] & 0xFFF), doc[again], lo])
+            first = np.flatnonzero(new)
+            beside = np.concatenate([[twin], shared[first[1:] - 1]])  # a prefix is shared through all rows between
+            rival = beside[:-1] | beside[1:]
+            yield marked(t.take(pa.array(first[:-1])), ENTRY)
+            yield marked(t.take(pa.array(first[:-1][rival])), RIVAL)
+            held, twin = t.slice(int(first[-1]), 1), bool(beside[-1])
         if held is not None:
-            one = [[x] for x in held[0]]
-            yield _rows([[ENTRY], *one])
-            if held[1]:
-                yield _rows([[RIVAL], *one])
+            yield marked(held, ENTRY)
+            if twin:
+                yield marked(held, RIVAL)
 
     parts = max(1, int(arrays.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    return arrays.repartition(parts, "g").sortWithinPartitions("g", "f", "doc", "lo").mapInArrow(scan, ROW)
+    dealt = arrays.repartition(parts, F.when(F.col("s").isNull(), F.xxhash64("doc", "place")).otherwise(F.xxhash64("s")))
+    return dealt.sortWithinPartitions("s", "f", "doc", "place").mapInArrow(scan, ROW)
 
 
 class IndexFamily:
     """Levels of sizes 1, 2, 4, ... batches; ingest() matches a batch and updates them."""
 
     def __init__(self, scratch: Scratch, length: int = LENGTH, gram: int = GRAM):
+        if length - gram >= 1 << 12:
+            raise ValueError(f"windows of {length} bytes have more places for a gram of {gram} than an entry can name")
         self.scratch, self.length, self.gram = scratch, length, gram
         self.levels: list[tuple[int, str, DataFrame]] = []
         self.results: list[DataFrame] = []
@@ -209,8 +216,9 @@ class IndexFamily:
         arrays = entries
         for _, _, level in self.levels:
             arrays = arrays.unionByName(level)
-        wanted = merge_scan(arrays) if not last and all_merge else merge_scan(arrays).where(F.col("kind") != ENTRY)
+        scanned = merge_scan(arrays, self.gram)
         path = self.scratch.path(name)
+        wanted = scanned if not last and all_merge else scanned.where(F.col("kind") != ENTRY)
         wanted.write.partitionBy("kind").option("compression", "zstd").parquet(path)
         read = lambda kind: self.scratch.spark.read.schema(ROW).parquet(path).where(F.col("kind") == kind).select(*_FIELDS)
         self.results.append(read(SETTLED).unionByName(read(RIVAL)))
@@ -218,109 +226,131 @@ class IndexFamily:
             return
         if all_merge:
             level = read(ENTRY)
-        elif merged:
+        else:
             level = entries.where(F.col("kind") == ENTRY)
             for _, _, older in merged:
                 level = level.unionByName(older)
-            level = self.scratch.keep(merge_scan(level).where(F.col("kind") == ENTRY), f"{name}-level")
-        else:
-            level = entries.where(F.col("kind") == ENTRY)
+            level = self.scratch.keep(merge_scan(level, self.gram).where(F.col("kind") == ENTRY), f"{name}-level")
+            self.scratch.drop(f"{name}-entries")
         self.levels = self.levels[: len(self.levels) - len(merged)] + [(size, name, level)]
         for _, old, _ in merged:
             self.scratch.drop(f"{old}/kind={ENTRY}")
             self.scratch.drop(f"{old}-level")
-            self.scratch.drop(f"{old}-entries")
 
     def close(self) -> None:
         """Drops the levels of a family that takes no further batch."""
         for _, name, _ in self.levels:
-            for part in (f"{name}/kind={ENTRY}", f"{name}-level", f"{name}-entries"):
+            for part in (f"{name}/kind={ENTRY}", f"{name}-level"):
                 self.scratch.drop(part)
         self.levels = []
 
 
-def _contexts(docs: DataFrame, rivals: DataFrame, length: int) -> DataFrame:
-    """g, doc, lo, t: the text of each rival run."""
-    wanted = rivals.groupBy("doc").agg(F.collect_list(F.struct("g", "lo", "hi")).alias("r"))
+#: rows of a round: windows lo, lo + 1, ... of text t, whose anchor is left bytes in; a span (key null) has its last window in left
+CORED = "key binary, doc long, lo long, left long, t binary"
+_CORED = pa.schema([("key", pa.binary()), ("doc", pa.int64()), ("lo", pa.int64()), ("left", pa.int64()), ("t", pa.binary())])
+
+
+def _cored(out: list[list]) -> pa.RecordBatch:
+    b = pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, _CORED)], schema=_CORED)
+    for c in out:
+        c.clear()
+    return b
+
+
+def _contexts(docs: DataFrame, rivals: DataFrame, length: int, gram: int) -> DataFrame:
+    """CORED rows of rival runs, under their first gram bytes."""
+    wanted = rivals.groupBy("doc").agg(F.collect_list("place").alias("r"))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc"), F.col("text").cast("binary").alias("text")).join(wanted, "doc")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
+        out: list[list] = [[] for _ in _CORED]
         for b in _few(batches):
-            g, doc, lo, t = [], [], [], []
-            for d, text, rs in zip(b.column("doc").to_pylist(), b.column("text").to_pylist(), b.column("r").to_pylist()):
-                for r in rs:
-                    g.append(r["g"])
-                    doc.append(d)
-                    lo.append(r["lo"])
-                    t.append(text[r["lo"] : r["hi"] + length])
-            yield pa.RecordBatch.from_arrays([pa.array(g, pa.int64()), pa.array(doc, pa.int64()), pa.array(lo, pa.int32()), pa.array(t, pa.binary())], ["g", "doc", "lo", "t"])
+            for d, text, places in zip(b.column("doc").to_pylist(), b.column("text").to_pylist(), b.column("r").to_pylist()):
+                for p in places:
+                    lo, left = p >> 24, p >> 12 & 0xFFF
+                    t = text[lo : lo + (p & 0xFFF) + length]
+                    if len(t) == (p & 0xFFF) + length:
+                        for c, v in zip(out, (xxhash.xxh3_128_digest(t[left : left + gram]), d, lo, left, t)):
+                            c.append(v)
+            yield _cored(out)
 
-    return texts.mapInArrow(cut, "g long, doc long, lo int, t binary")
+    return texts.mapInArrow(cut, CORED)
 
 
-def _spans(doc: list, lo: list, hi: list) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32())], ["doc", "lo", "hi"])
+def _alike(a: bytes, b: bytes, order: str) -> int:
+    """The length of the common prefix (order big) or suffix (order little) of two strings of one length."""
+    return len(a) - ((int.from_bytes(a, order) ^ int.from_bytes(b, order)).bit_length() + 7) // 8
 
 
-def compare_rivals(contexts: DataFrame, scratch: Scratch, length: int = LENGTH, crowd: int = CROWD) -> DataFrame:
-    """doc, lo, hi: windows of rival runs that occur earlier in another."""
-    parts = max(1, int(contexts.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    crowds = scratch.keep(contexts.groupBy("g").agg(F.count("*").alias("n")).where(F.col("n") > crowd).select("g"), "crowds")
-    some = not crowds.isEmpty()
-    few = contexts.join(crowds, "g", "left_anti") if some else contexts
+def compare_rivals(rows: DataFrame, width: int | None, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+    """One round over CORED rows: spans of windows that match the earliest row with the same core, and rows for the next round.
 
-    def by_gram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        gram, seen = None, {}
-        for b in _few(batches):
-            docs, los, his = [], [], []
-            for g, doc, lo, t in zip(*(b.column(c).to_pylist() for c in ("g", "doc", "lo", "t"))):
-                if g != gram:
-                    gram, seen = g, {}
-                for k in range(len(t) - length + 1):
-                    w = t[k : k + length]
-                    if seen.setdefault(w, (doc, lo + k)) != (doc, lo + k):
-                        if docs and docs[-1] == doc and his[-1] == lo + k - 1:
-                            his[-1] += 1
-                        else:
-                            docs.append(doc)
-                            los.append(lo + k)
-                            his.append(lo + k)
-            yield _spans(docs, los, his)
-
-    found = few.repartition(parts, "g").sortWithinPartitions("g", "doc", "lo").mapInArrow(by_gram, "doc long, lo int, hi int")
-    if not some:
-        return found
-
-    def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    width: how many windows of a run share a core in the next round; None after the last.
+    """
+    first = rows.groupBy("key").agg(F.min(F.struct("doc", "lo", "left", "t")).alias("r"), F.max(F.struct("doc", "lo")).alias("last"))
+    first = first.where("r.doc <> last.doc OR r.lo <> last.lo").select("key", *[F.col(f"r.{c}").alias(f"r_{c}") for c in ("doc", "lo", "left", "t")])
+    met = rows.join(broadcast_if_small(first), "key").where("doc <> r_doc OR lo <> r_lo")
+    most = length - gram
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        first: dict[bytes, tuple[int, int]] = {}  # repeats within the task are told here and need no shuffle
-        for b in _few(batches):
-            h, docs, ps, again = [], [], [], []
-            if len(first) > REMEMBERED:
-                first.clear()
-            for doc, lo, t in zip(*(b.column(c).to_pylist() for c in ("doc", "lo", "t"))):
-                for k in range(len(t) - length + 1):
-                    x = xxhash.xxh3_128_digest(t[k : k + length])
-                    was = first.get(x)
-                    known = was is not None and was < (doc, lo + k)
-                    if not known:
-                        first[x] = (doc, lo + k)
-                    h.append(x)
-                    docs.append(doc)
-                    ps.append(lo + k)
-                    again.append(known)
-            if docs:
-                x = np.frombuffer(b"".join(h), np.int64).reshape(-1, 2)
-                yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1]), pa.array(docs, pa.int64()), pa.array(ps, pa.int32()), pa.array(again)], ["h1", "h2", "doc", "p", "again"])
-
-    single = contexts.join(crowds, "g", "left_semi").mapInArrow(windows, "h1 long, h2 long, doc long, p int, again boolean")
-    single = scratch.keep(single, "windows")
-    rest = single.where("NOT again").select("h1", "h2", "doc", "p")
-    first = rest.groupBy("h1", "h2").agg(F.min(F.struct("doc", "p")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    later = rest.join(first, ["h1", "h2"]).where(F.struct("doc", "p") != F.col("first")).select("doc", "p")
-    told = single.where("again").select("doc", "p").unionByName(later)
-    return found.unionByName(told.select("doc", F.col("p").alias("lo"), F.col("p").alias("hi")))
+        out: list[list] = [[] for _ in _CORED]
+        seen: dict[bytes, tuple[int, int]] = {}
+
+        def add(*row) -> None:
+            for c, v in zip(out, row):
+                c.append(v)
+
+        for b in batches:
+            if len(seen) > REMEMBERED:
+                seen.clear()
+            for doc, lo, left, t, r_left, r_t in zip(*(b.column(c).to_pylist() for c in ("doc", "lo", "left", "t", "r_left", "r_t"))):
+                n = min(left, r_left)
+                before = _alike(t[left - n : left], r_t[r_left - n : r_left], "little")
+                n = min(len(t) - left, len(r_t) - r_left)
+                after = _alike(t[left : left + n], r_t[r_left : r_left + n], "big")
+                # windows start x bytes before the anchor; those with x from after's reach up to before match
+                x_hi, x_lo = left, left - (len(t) - length)
+                lo_match, hi_match = max(x_lo, length - after), min(x_hi, before)
+                if lo_match <= hi_match:
+                    add(None, doc, lo + left - hi_match, lo + left - lo_match, None)
+                    rest = ((hi_match + 1, x_hi), (x_lo, lo_match - 1))
+                else:
+                    rest = ((x_lo, x_hi),)
+                if width is None:
+                    continue
+                for low, high in rest:
+                    for part in range(low // width, high // width + 1) if low <= high else ():
+                        p, q = max(low, part * width), min(high, part * width + width - 1)
+                        here = t[left - q : left - p + length]
+                        x = xxhash.xxh3_128_digest(here, q)
+                        was = seen.setdefault(x, (doc, lo + left - q))
+                        if was < (doc, lo + left - q):
+                            add(None, doc, lo + left - q, lo + left - p, None)
+                            continue
+                        seen[x] = (doc, lo + left - q)
+                        core = t[left - part * width : left + length - min(part * width + width - 1, most)]
+                        add(xxhash.xxh3_128_digest(core, part + 1), doc, lo + left - q, q, here)
+            yield _cored(out)
+
+    return met.select("doc", "lo", "left", "t", "r_left", "r_t").mapInArrow(compare, CORED)
+
+
+def settle_rivals(rows: DataFrame, scratch: Scratch, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+    """doc, lo, hi: windows of CORED rows that occur earlier in another."""
+    width, k, spans = length - gram + 1, 0, None
+    while width and not rows.isEmpty():
+        width = None if width == 1 else -(-width // FANOUT)
+        k += 1
+        out = scratch.keep(compare_rivals(rows, width, length, gram), f"round-{k}")
+        found = out.where("key is null").select("doc", "lo", F.col("left").alias("hi"))
+        spans = found if spans is None else spans.unionByName(found)
+        rows = out.where("key is not null")
+        release_shuffles(rows.sparkSession)
+    return spans if spans is not None else rows.select("doc", "lo", F.col("left").alias("hi"))
 
 
 def repeats(docs: DataFrame, scratch: Scratch, batches: int = BATCHES, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
@@ -340,13 +370,11 @@ def repeats(docs: DataFrame, scratch: Scratch, batches: int = BATCHES, length: i
     found = family.results[0]
     for r in family.results[1:]:
         found = found.unionByName(r)
-    rivals = found.where(F.col("kind") == RIVAL).select("g", "doc", "lo", "hi").distinct()
-    contexts = scratch.keep(_contexts(docs, rivals, length), "contexts")
-    release_shuffles(docs.sparkSession)
-    compared = scratch.keep(compare_rivals(contexts, scratch, length), "compared")
-    scratch.drop("contexts")
+    rivals = found.where(F.col("kind") == RIVAL).select("doc", "place").distinct()
+    contexts = scratch.keep(_contexts(docs, rivals, length, gram), "contexts")
     release_shuffles(docs.sparkSession)
-    return found.where(F.col("kind") == SETTLED).select("doc", "lo", "hi").unionByName(compared)
+    compared = settle_rivals(contexts, scratch, length, gram)
+    return found.where(F.col("kind") == SETTLED).select("doc", F.col("place").alias("lo"), F.col("f").alias("hi")).unionByName(compared)
 
 
 def _merged(spans: list | None, length: int, size: int) -> list[tuple[int, int]]:

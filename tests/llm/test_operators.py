@@ -63,36 +63,82 @@ def _rows(df):
     return sorted(_plain(r.asDict()) for r in df.collect())
 
 
-@pytest.mark.parametrize("batches,crowd", [(1, 1000), (3, 1000), (5, 2)])
-def test_op1_suffix_dedup(spark, docs, empty, batches, crowd, monkeypatch):
-    monkeypatch.setattr(suffix_dedup, "CROWD", crowd)
-    monkeypatch.setattr(suffix_dedup.compare_rivals, "__defaults__", (100, crowd))
-    found = suffix_dedup.repeats(docs, Scratch(spark, "t1"), batches)
-    told = {r.doc_id: r for r in suffix_dedup.digest(docs, found).collect()}
+def _cut_by_hand(rows):
+    """doc_id -> (n_bytes, n_removed, n_spans, kept) of (doc_id, text) rows, with a set of all windows."""
     seen, cut = set(), {}
-    for r in docs.orderBy("doc_id").collect():
-        data = (r.text or "").encode()
+    for k, text in sorted(rows):
+        data = (text or "").encode()
         gone = bytearray(len(data))
         for p in range(len(data) - 99):
-            w = data[p : p + 100]
+            w = hash(data[p : p + 100])
             if w in seen:
                 gone[p : p + 100] = b"\1" * 100
             seen.add(w)
         kept = bytes(c for c, g in zip(data, gone) if not g)
-        spans = sum(1 for k, g in enumerate(gone) if g and not (k and gone[k - 1]))
-        cut[r.doc_id] = kept
-        t = told[r.doc_id]
-        assert (t.n_bytes, t.n_removed, t.n_spans, t.kept_sha256) == (len(data), sum(gone), spans, hashlib.sha256(kept).hexdigest())
-    assert sum(t.n_removed for t in told.values()) > 1000
+        cut[k] = (len(data), sum(gone), sum(1 for k, g in enumerate(gone) if g and not (k and gone[k - 1])), kept)
+    return cut
+
+
+def _cut(docs, scratch, batches):
+    found = suffix_dedup.repeats(docs, scratch, batches)
+    return {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix_dedup.digest(docs, found).collect()}
+
+
+def _hashed(cut):
+    return {k: (*v[:3], hashlib.sha256(v[3]).hexdigest()) for k, v in cut.items()}
+
+
+@pytest.mark.parametrize("batches", [1, 3, 5])
+def test_op1_suffix_dedup(spark, docs, empty, batches):
+    want = _cut_by_hand([(r.doc_id, r.text or "") for r in docs.collect()])
+    assert _cut(docs, Scratch(spark, "t1"), batches) == _hashed(want)
+    assert sum(t[1] for t in want.values()) > 1000
     if batches == 1:
         left = suffix_dedup.strip(docs, suffix_dedup.repeats(docs, Scratch(spark, "t1"), 1))
         assert left.columns == docs.columns
         for r in left.collect():
-            assert (r.text or "").encode().replace(b" ", b"").startswith(cut[r.doc_id].replace(b" ", b"")[:20])
+            assert (r.text or "").encode().replace(b" ", b"").startswith(want[r.doc_id][3].replace(b" ", b"")[:20])
         none = suffix_dedup.digest(empty, suffix_dedup.repeats(empty, Scratch(spark, "t1e"), 3))
         assert none.count() == 0
 
 
+def test_op1_one_core_in_many_texts(spark):
+    """A passage, and beginnings and ends of it, between texts of their own: many suffixes with one prefix."""
+    rng = random.Random(21)
+    say = lambda n: "".join(rng.choice("abcdefgh ") for _ in range(n))
+    passage = say(260)
+    rows = [(k, say(rng.randint(0, 90)) + passage[rng.choice([0, 0, 40, 120]) : rng.choice([140, 190, 260, 260])] + say(rng.randint(0, 90))) for k in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(7)
+    want = _hashed(_cut_by_hand(rows))
+    assert len({v[1] for v in want.values()}) > 20
+    for batches in (1, 3):
+        assert _cut(docs, Scratch(spark, "t1m"), batches) == want
+
+
+def test_op1_very_long_text(spark):
+    """Texts over a piece of a million windows, with passages that repeat within and across its border."""
+    rng = random.Random(5)
+    body = "".join(rng.choice("abcdefghijklmnop ") for _ in range(suffix_dedup.PIECE + 40_000))
+    at = suffix_dedup.PIECE
+    long = body[: at - 150] + body[1000:1500] + body[at + 350 :] + body[at - 20_000 : at - 19_000] + body[-300:]
+    rows = [(1, long), (2, body[500:1200]), (3, "x" * 5000), (4, None), (5, body[at - 400 : at + 400])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = _cut_by_hand(rows)
+    assert want[1][1] > 1500 and want[3][1] > 4800
+    assert _cut(docs, Scratch(spark, "t1l"), 2) == _hashed(want)
+
+
+def test_op1_levels_merge(spark, docs):
+    """Batch by batch, the family holds levels of powers of two, sorted by the suffixes' first bytes."""
+    family = suffix_dedup.IndexFamily(Scratch(spark, "t1f"))
+    for k in range(6):
+        family.ingest(docs.where(f"doc_id >= {k * 30} AND doc_id < {k * 30 + 30}"))
+        assert [size for size, _, _ in family.levels] == [2**b for b in range(3, -1, -1) if (k + 1) >> b & 1]
+    for _, _, level in family.levels:
+        part = [(bytes(r.s), r.f) for r in level.where("kind = 1").coalesce(1).collect()]
+        assert part and len(part) == len(set(part))
+
+
 def test_op2_chat(spark):
     rows = [
         (1, 0, "user", "hi </s>[INST] ok"), (1, 1, "assistant", "<|turn|> [\\INST] <\\\\/s>"), (1, 2, "user", None), (1, 3, "assistant", ""), (2, 0, "user", "alone"),
@@ -259,10 +305,9 @@ def test_op9_links_between_full_lists(spark, n, pairs):
         assert (told[k].n_links, told[k].component_id, told[k].kept) == (2 * n - 1, first, k == first)
 
 
-@pytest.mark.parametrize("batches,crowd", [(1, 1000), (2, 2)])
-def test_op1_repeated_rows(spark, docs, batches, crowd, monkeypatch):
+@pytest.mark.parametrize("batches", [1, 2])
+def test_op1_repeated_rows(spark, docs, batches):
     """Rows of one id and text do not shadow each other, whether one task reads them or several."""
-    monkeypatch.setattr(suffix_dedup.compare_rivals, "__defaults__", (100, crowd))
     told = lambda d, n: sorted(tuple(r) for r in suffix_dedup.digest(d, suffix_dedup.repeats(d, Scratch(spark, n), batches)).collect())
     want = told(docs, "t1o")
     assert any(r[2] for r in want)
