@@ -4,11 +4,13 @@ A document's place on the ring comes from its text, so equal texts share a place
 of the shards. No shard may hold more than ``cap`` = (1 + slack) * total / shards bytes: what does not fit into the owner
 continues clockwise to the next shard with room. That walk is decided for cells, i.e. pieces of a slot of bounded row count
 (their number is bounded by a parameter, whatever the input), with a cell cut where a shard becomes full; each document then
-looks up the piece that holds its running offset in its cell. A shard exceeds ``cap`` by less than one document per cut, and
-rows outside the cut cells stay with their owner.
+looks up the piece that holds its running offset in its cell. A document belongs to the piece in which it starts, so a shard
+exceeds ``cap`` by less than one document per cut, and rows outside the cut cells stay with their owner.
 
-Nulls: a null text has 1 byte (0 and the 1 of every row) and the checksum of the empty text. Repeated rows are placed one by
-one. Ties of ids are ordered by the text's hash. An empty table gives an empty result.
+Nulls: a null text has 1 byte (0 and the 1 of every row) and the checksum of the empty text. Rows of one id and text, null
+ids included, are dealt over the cells of their slot one by one, by numbers that are written down before they are used; all
+other rows find their cell by id and text, so reruns agree on them. A very long text is one row: it is placed where it
+starts, and may exceed a cap on its own. Columns but doc_id and text are not read. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -17,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import Scratch, text_or_empty
+from .common import Scratch, broadcast_if_small, text_or_empty
 
 SHARDS, VIRTUAL_NODES, SLOTS, MAX_CELLS, MIN_CELL_ROWS, SLACK = 8, 64, 1024, 65_536, 64, 0.005
 
@@ -38,7 +40,7 @@ def ring(spark, shards: int = SHARDS, virtual_nodes: int = VIRTUAL_NODES, slots:
 
 
 def placed(docs: DataFrame, slots: int = SLOTS) -> DataFrame:
-    """doc_id, size, text_crc32, slot, tie: all that the placement needs of a document."""
+    """doc_id, size, text_crc32, slot, tie, row (a number): all that the placement needs of a document."""
     t = text_or_empty()
     return docs.select(
         "doc_id",
@@ -46,6 +48,7 @@ def placed(docs: DataFrame, slots: int = SLOTS) -> DataFrame:
         F.crc32(t.cast("binary")).alias("text_crc32"),
         F.pmod(F.xxhash64(F.lit("key"), t), F.lit(slots)).cast("int").alias("slot"),
         F.xxhash64(F.col("doc_id"), t).alias("tie"),
+        F.monotonically_increasing_id().alias("row"),
     )
 
 
@@ -82,14 +85,17 @@ def shard(docs: DataFrame, scratch: Scratch, shards: int = SHARDS, slack: float
           slots: int = SLOTS, max_cells: int = MAX_CELLS, min_cell_rows: int = MIN_CELL_ROWS) -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot (the number in the shard), grown_shard."""
     rows = scratch.keep(placed(docs, slots), "placed")
+    again = scratch.keep(rows.groupBy("tie").agg(F.count("*").alias("n")).where("n > 1").select("tie", F.lit(True).alias("repeated")), "repeated")
+    rows = rows.join(broadcast_if_small(again), "tie", "left").withColumn("row", F.when(F.col("repeated"), F.col("row")).otherwise(0)).drop("repeated")
     per = rows.groupBy("slot").agg(F.count("*").alias("rows"))
     target = F.greatest(F.lit(min_cell_rows), F.ceil(F.sum("rows").over(Window.partitionBy()) / max_cells))
     per = per.select("slot", F.ceil(F.col("rows") / target).cast("int").alias("n_cells"))  # slots rows
-    rows = rows.join(F.broadcast(per), "slot").withColumn("cell", F.pmod(F.xxhash64("tie"), F.col("n_cells")).cast("int"))
+    rows = rows.join(F.broadcast(per), "slot").withColumn("cell", F.pmod(F.xxhash64("tie", "row"), F.col("n_cells")).cast("int"))
     cells = scratch.keep(rows.groupBy("slot", "cell").agg(F.sum("size").alias("load")), "cells")
     cut = scratch.keep(pieces(cells, ring(docs.sparkSession, shards, virtual_nodes, slots), shards, slack, scratch), "pieces")
-    offset = F.sum("size").over(Window.partitionBy("slot", "cell").orderBy("tie", "doc_id")) - F.col("size")
-    rank = F.row_number().over(Window.partitionBy("slot", "cell").orderBy("tie", "doc_id"))
+    order = Window.partitionBy("slot", "cell").orderBy("tie", "doc_id", "row")
+    offset = F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")
+    rank = F.row_number().over(order)
     # at most max_cells + slots cells and shards cuts per shard, so the pieces are few
     rows = rows.withColumn("offset", offset).withColumn("rank", rank)
     rows = rows.join(F.broadcast(cut), ["slot", "cell"]).where("offset >= lo AND offset < hi")
