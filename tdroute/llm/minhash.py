@@ -4,7 +4,8 @@ A document's set holds its distinct shingles of ``words`` words (lower-cased A-Z
 signature has CHUNKS x CHUNK symbols of 16 bits, each the tail of one minimum. Two signatures that differ in fewer than
 CHUNKS * (ERRORS + 1) symbols have, by the pigeonhole principle, a chunk with ERRORS differences or fewer; so every chunk is
 entered once for each choice of ERRORS symbols left out, and equal entries meet. At a similarity of 0.8 a pair is over that
-threshold with a probability of about 2e-4. Links are confirmed on whole sets.
+threshold with a probability of about 2e-4; pairs well over it (MOST_DIFFERENCES) are not the join's and are passed over when
+they meet by chance. Links are confirmed on whole sets.
 
 Equal sets are one class from the start; of an entry's classes each is compared with the least one only; and classes already
 in one component need no further link. What is left are entries with classes of several components. Their classes outside
@@ -12,8 +13,10 @@ the entry's largest component meet the entry's others block by block, where sign
 classes alone, decide on the spot which pairs are worth the comparison of their sets; a pair is looked at in the first
 entry that it shares only. No pair is dropped for the number of its partners.
 
-Nulls: a null text has an empty set, which links with nothing (as have texts without words). Repeated rows are copies of
-each other. Rows with a null doc_id are left out. An empty table gives an empty result. Only doc_id and text are read.
+Nulls: a null text has an empty set, which links with nothing (as have texts without words). Rows with a null doc_id link with
+nothing; they come back with the size of their set, no component, and kept. Repeated rows are copies of each other. Sets of
+very long texts are hashed whole, signatures in slices of a bounded number of shingles. An empty table gives an empty result.
+Only doc_id and text are read.
 """
 
 from __future__ import annotations
@@ -33,7 +36,7 @@ SYMBOLS = CHUNKS * CHUNK
 #: a proposed pair with more differing symbols is not worth the comparison of its sets
 MOST_DIFFERENCES = 28
 #: minima in a sketch of leftover classes, of a byte each, and the standard deviations allowed below the expected agreement
-SKETCH, DEVIATIONS = 512, 4.0
+SKETCH, DEVIATIONS = 512, 6.0
 #: classes of one entry that meet in one task
 BLOCK = 512
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
@@ -111,7 +114,7 @@ def sign(docs: DataFrame, words: int) -> DataFrame:
                 ["doc_id", "n", "h1", "h2", "sig"],
             )
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").mapInArrow(
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(
         run, "doc_id long, n long, h1 long, h2 long, sig binary"
     )
 
@@ -235,7 +238,7 @@ class Linker:
 def near_duplicates(docs: DataFrame, scratch: Scratch, words: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, one row per row of docs."""
     signed = scratch.keep(sign(docs, words), "signed")
-    full = signed.where("n > 0")
+    full = signed.where("n > 0 and doc_id is not null")
     classes = full.groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("id"))
     classes = scratch.keep(classes, "classes")
     reps = full.join(classes.select("id", F.col("h1").alias("_1"), F.col("h2").alias("_2")), (F.col("doc_id") == F.col("id")) & (F.col("h1") == F.col("_1")) & (F.col("h2") == F.col("_2")))
@@ -251,9 +254,9 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, words: int = 5, percent:
         found = found.join(linker.labels, "id", "left").withColumn("component_id", F.coalesce("component", "id"))
     else:
         found = found.withColumn("component_id", F.col("id"))
-    rest = signed.where("n = 0").select("doc_id", "n", F.col("doc_id").alias("component_id"))
+    rest = signed.where("n = 0 or doc_id is null").select("doc_id", "n", F.col("doc_id").alias("component_id"))
     return found.select("doc_id", "n", "component_id").unionByName(rest).select(
-        "doc_id", F.col("n").alias("n_shingles"), "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept")
+        "doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept")
     )
 
 
