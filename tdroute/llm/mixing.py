@@ -3,12 +3,13 @@
 Every document gets an exponential key -ln(u) / w, with u from the MD5 of its id and w its quality weight, so that the
 order of the keys is a weighted random order. Within a source, documents are taken in that order: first whole epochs as
 often as the target asks, then a prefix of the order up to the rest of the budget. Running sums over a source of any size
-are made in two steps: the key's range is cut into buckets of some thousand rows, the buckets' sums are accumulated, and
-each bucket is ordered on its own.
+are made in three steps: the key's range is cut into buckets of some thousand rows, their sums are accumulated over shelves
+of some thousand buckets and then within each shelf, and each bucket is ordered on its own.
 
 Nulls: a null text has size 0; a null source is a source, the last one; a null doc_id is keyed as an empty string. Ties of
-the key (repeated ids) fall to size, then to the text's hash, so repeated rows get equal or exchangeable shares. An empty
-table gives an empty result.
+the key (repeated ids) fall to size, then to the text's hash, so repeated rows get equal or exchangeable shares; rows of one
+id share a bucket. A very long text is taken whole or not at all in an epoch, so a source may miss its target by half of its
+size. An empty table gives an empty result. Columns but doc_id, source, text and those asked for are not read.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from .quality_rules import SYMBOLS
 WEIGHTS = (5, 2, 1)
 SHARE_PERCENT = 150
 MOST_EPOCHS = 2
-ROWS_PER_BUCKET = 2000
+ROWS_PER_BUCKET, BUCKETS_PER_SHELF = 2000, 4096
 
 
 def keyed(docs: DataFrame, extra: list[str] | None = None) -> DataFrame:
@@ -68,7 +69,8 @@ def targets(per_source: DataFrame, weights=WEIGHTS, share_percent: int = SHARE_P
     )
 
 
-def mix(docs: DataFrame, scratch: Scratch, extra: list[str] | None = None, rows_per_bucket: int = ROWS_PER_BUCKET, **how) -> DataFrame:
+def mix(docs: DataFrame, scratch: Scratch, extra: list[str] | None = None, rows_per_bucket: int = ROWS_PER_BUCKET,
+        buckets_per_shelf: int = BUCKETS_PER_SHELF, **how) -> DataFrame:
     """doc_id, src, size, source_size, target, taken and extra columns; taken counts words, repeats included."""
     rows = scratch.keep(keyed(docs, extra), "keyed")
     per = rows.groupBy("src").agg(F.sum("size").alias("source_size"), F.count("*").alias("rows"))
@@ -81,8 +83,11 @@ def mix(docs: DataFrame, scratch: Scratch, extra: list[str] | None = None, rows_
     # key / (1 + key) grows with the key and spreads exponential keys over [0, 1)
     rows = rows.withColumn("bucket", F.floor(F.col("key") / (1 + F.col("key")) * F.col("buckets")))
     sums = rows.groupBy("src", "bucket").agg(F.sum("size").alias("sum"))
-    earlier = Window.partitionBy("src").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    sums = sums.select("src", "bucket", F.coalesce(F.sum("sum").over(earlier), F.lit(0)).alias("before"))
+    sums = scratch.keep(sums.withColumn("shelf", F.floor(F.col("bucket") / buckets_per_shelf)), "sums")
+    ahead = lambda key, at: F.coalesce(F.sum("sum").over(Window.partitionBy(*key).orderBy(at).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    shelves = sums.groupBy("src", "shelf").agg(F.sum("sum").alias("sum")).select("src", "shelf", ahead(["src"], "shelf").alias("base"))
+    sums = sums.withColumn("within", ahead(["src", "shelf"], "bucket")).join(broadcast_if_small(shelves), ["src", "shelf"])
+    sums = sums.select("src", "bucket", (F.col("base") + F.col("within")).alias("before"))
     order = Window.partitionBy("src", "bucket").orderBy("key", "size", "tie").rowsBetween(Window.unboundedPreceding, 0)
     rows = rows.withColumn("upto", F.sum("size").over(order)).join(sums, ["src", "bucket"])
     last = F.when(F.col("before") + F.col("upto") - F.col("size") / 2 <= F.col("rest"), F.col("size")).otherwise(0)
