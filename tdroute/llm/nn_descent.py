@@ -31,7 +31,7 @@ from pyspark.sql.window import Window
 from .common import Scratch
 from .components import components
 
-K, TABLES, REACH, LEAF, ROUNDS, AUDITED, RECALL, BLOCK = 12, 8, 6, 16, 6, 200, 0.995, 256
+K, TABLES, REACH, LEAF, ROUNDS, AUDITED, RECALL, BLOCK = 12, 8, 6, 16, 6, 200, 0.995, 1024
 #: links that an audit has to see, vectors that it may ask for, tables of a graph before all pairs are compared, rows of their blocks
 SEEN, MOST_AUDITED, MOST_TABLES, ALL_BLOCK = 100, 5000, 32, 2048
 
@@ -269,14 +269,12 @@ def _joining(t: pa.Table, threshold: float) -> pa.RecordBatch:
 
 
 def count_links(classes: DataFrame, labels: DataFrame, threshold: float, block: int = BLOCK) -> DataFrame:
-    """id, links: within a component, each block of vectors meets each other block; copies count as often as they occur."""
+    """id, links: within a component, each block of vectors meets each other block once; copies count as often as they occur."""
     member = classes.join(labels, "id").select("component", "id", "n", "embedding")
     sizes = member.groupBy("component").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
     member = member.join(sizes, "component").withColumn("mine", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    rows = member.select("component", "id", "n", "embedding", "mine", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    # a vector goes to the pairs of blocks (mine, other), once as the one that counts and once as the one that is counted
-    both = rows.select("component", F.col("mine").alias("x"), F.col("other").alias("y"), F.lit(True).alias("asks"), "id", "n", "embedding").unionByName(
-        rows.select("component", F.col("other").alias("x"), F.col("mine").alias("y"), F.lit(False).alias("asks"), "id", "n", "embedding")
+    rows = member.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(
+        "component", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "mine", "id", "n", "embedding"
     )
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -295,15 +293,21 @@ def count_links(classes: DataFrame, labels: DataFrame, threshold: float, block:
             yield _counted(held, threshold)
 
     parts = max(1, int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    counts = both.repartition(parts, "component", "x", "y").sortWithinPartitions("component", "x", "y").mapInArrow(count, "id long, links long")
+    counts = rows.repartition(parts, "component", "x", "y").sortWithinPartitions("component", "x", "y").mapInArrow(count, "id long, links long")
     return counts.groupBy("id").agg(F.sum("links").alias("links"))
 
 
 def _counted(t: pa.Table, threshold: float) -> pa.RecordBatch:
-    asks = t.column("asks").to_numpy()
+    """id, links of the vectors of one block with each other, or of two blocks with the other one."""
     ids, n, x = t.column("id").to_numpy(), t.column("n").to_numpy(), _matrix(t.column("embedding"))
-    near = (x[asks] @ x[~asks].T >= threshold) & (ids[asks][:, None] != ids[~asks][None, :])
-    return pa.RecordBatch.from_arrays([pa.array(ids[asks]), pa.array((near * n[~asks]).sum(1).astype(np.int64))], ["id", "links"])
+    mine, single = t.column("mine").to_numpy(), t.column("x")[0].as_py() == t.column("y")[0].as_py()
+    links = np.zeros(len(ids), np.int64)
+    for lo in range(0, len(ids), 512):
+        near = (x[lo : lo + 512] @ x.T >= threshold) & (ids[lo : lo + 512, None] != ids[None, :])
+        if not single:
+            near &= mine[lo : lo + 512, None] != mine[None, :]
+        links[lo : lo + 512] = (near * n[None, :]).sum(1)
+    return pa.RecordBatch.from_arrays([pa.array(ids), pa.array(links)], ["id", "links"])
 
 
 def near_duplicates(table: DataFrame, scratch: Scratch, threshold: float = 0.93, k: int = K, rounds: int = ROUNDS,
