@@ -1,13 +1,15 @@
 """Quality rules whose thresholds follow the data (native).
 
 Each document gets integer measures. For every (lang, source) the measures of the documents that pass the base rule are
-summarised in fixed-width histograms of per-mille values. Such a histogram is a quantile sketch: its error is one bucket,
-two of them merge by adding counts, and a group below ``min_group`` documents takes the merged sketch of its language, then
-that of the whole table. The fence of a measure is the far-out fence q75 + 3 (q75 - q25) plus a margin (below, for word
+summarised in quantile sketches with a bounded relative error: a value keeps its PRECISION leading bits, and the sketch counts
+the values of each bucket. So a sketch has some 2000 buckets at most, whatever the values, its quantiles are right to one part
+in 32, and two sketches merge by adding counts: a group below ``min_group`` documents takes the merged sketch of its language,
+then that of the whole table. The fence of a measure is the far-out fence q75 + 3 (q75 - q25) plus a margin (below, for word
 length, also the mirror image), so thresholds move with the group and ordinary documents stay.
 
 Nulls: a null text has no words and fails the base rule; null lang or source form groups of their own. Repeated rows are
-judged alike. An empty table gives an empty result. Columns of the input other than doc_id, text, lang, source are not read.
+judged alike. Very long texts are measured whole. An empty table gives an empty result. Columns of the input other than doc_id,
+text, lang, source are not read; one that is named like a measure gives way to it, inside a struct it stays.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from .common import SPACE, WORD, Scratch, broadcast_if_small, text_or_empty
 
 #: measure -> (margin above, margin below or None), in the measure's own integer unit
 FENCES = {"m_symbols": (50, None), "m_dup_lines": (300, None), "m_word_len": (30, 30)}
-MIN_GROUP = 50
+MIN_GROUP, PRECISION = 50, 6
 #: The characters that count as symbols.
 SYMBOLS = r"[#*$%&|<>]"
 MEASURES = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
@@ -83,9 +85,15 @@ def measure(docs: DataFrame) -> DataFrame:
     )
 
 
+def _cut(m: str) -> str:
+    """SQL for the number of bits of measure m beyond the leading ones."""
+    return f"greatest(0, length(bin({m})) - {PRECISION})"
+
+
 def sketches(measured: DataFrame) -> DataFrame:
-    """(level, lang, source, measure, bucket, n): histograms per group, merged upwards to languages and to all."""
-    pairs = F.explode(F.array(*[F.struct(F.lit(m).alias("measure"), F.col(m).alias("bucket")) for m in FENCES]))
+    """(level, lang, source, measure, bucket, n): sketches per group, merged upwards to languages and to all."""
+    least = lambda m: F.expr(f"shiftleft(shiftright({m}, {_cut(m)}), {_cut(m)})")  # noqa: E731  the bucket's least value
+    pairs = F.explode(F.array(*[F.struct(F.lit(m).alias("measure"), least(m).alias("bucket")) for m in FENCES]))
     cells = (
         measured.where("not base_failed")
         .select("lang", "source", pairs.alias("p"))

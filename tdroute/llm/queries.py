@@ -119,7 +119,8 @@ m AS (
 b AS (
   SELECT *, 1000 * n_symbols // greatest(word_chars, 1) AS m_symbols, 1000 * n_dup_lines // greatest(lines, 1) AS m_dup_lines,
     10 * word_chars // greatest(n_words, 1) AS m_word_len, (n_words < 10 OR 100 * n_repeat_words > 20 * n_words) AS base_failed FROM m),
-vals AS (SELECT lang, source, unnest([{'m': 's', 'v': m_symbols}, {'m': 'd', 'v': m_dup_lines}, {'m': 'w', 'v': m_word_len}]) AS p FROM b WHERE NOT base_failed),
+raw AS (SELECT lang, source, unnest([{'m': 's', 'v': m_symbols}, {'m': 'd', 'v': m_dup_lines}, {'m': 'w', 'v': m_word_len}]) AS p FROM b WHERE NOT base_failed),
+vals AS (SELECT lang, source, {'m': p.m, 'v': (p.v >> greatest(0, length(bin(p.v)) - 6)) << greatest(0, length(bin(p.v)) - 6)} AS p FROM raw),
 lifted AS (
   SELECT 0 AS level, lang, source, p.m AS m, p.v AS v FROM vals UNION ALL SELECT 1, lang, NULL, p.m, p.v FROM vals
   UNION ALL SELECT 2, NULL, NULL, p.m, p.v FROM vals),
