@@ -1,16 +1,17 @@
 """Quality classifier by compression: how much better does good text's dictionary compress a document than bad text's?
 
 Two zstandard dictionaries are trained, one on good and one on bad labelled text. A document is cut into blocks; each block is
-compressed with either dictionary. The features are the difference of the summed sizes over their sum, the least such
-difference of a block, and the size per byte of text and its square (text that repeats itself compresses too well for
-prose). A logistic curve, fitted on labelled documents that the dictionaries have not seen, turns them into a probability.
+compressed with either dictionary. The score rests on normalised size differences only, (bad - good) / (bad + good): that of
+the whole document, and the least and the greatest of its short blocks, since a document may be bad in one place. A logistic
+curve, fitted on labelled documents that the dictionaries have not seen, turns them into a probability.
 
 The fit uses a bounded sample of the labelled rows: ``per_class`` documents of each class, by order of a hash of the id, of
 ``max_bytes`` or fewer each. Scores cover every whole text.
 
 Nulls: a null text is an empty one; empty texts have features 0. Rows without a label, or with a null one, are not learned
-from; an id labelled twice counts as its lower label. Without rows of both classes every score is 0.5. Extra columns are not
-read: only doc_id and text, and doc_id never enters a score.
+from; an id labelled twice counts as its lower label, one with several texts as the least of them. Without rows of both
+classes every score is 0.5. Very long texts are compressed block by block, whole. Extra columns are not read: only doc_id and
+text, and doc_id never enters a score. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-PER_CLASS, MAX_BYTES, DICT_BYTES, BLOCK, LEVEL, CUT = 3000, 65_536, 112_640, 4096, 3, 0.3
+PER_CLASS, MAX_BYTES, DICT_BYTES, BLOCK, SHORT, LEVEL, CUT = 3000, 65_536, 112_640, 4096, 512, 3, 0.3
 
 
 def held_out(column: str = "doc_id"):
@@ -38,7 +39,8 @@ def sample(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, max_b
     ids = F.broadcast(pick[0].unionByName(pick[1]))  # 2 * per_class rows at most
     text = F.coalesce(F.col("text"), F.lit(""))
     rows = docs.join(ids, "doc_id").where(F.octet_length(text) <= max_bytes)
-    rows = rows.select("y", text.cast("binary").alias("t"), F.xxhash64("doc_id").alias("h")).toArrow().to_pylist()
+    rows = rows.groupBy("y", "doc_id").agg(F.min(text).alias("t"))
+    rows = rows.select("y", F.col("t").cast("binary").alias("t"), F.xxhash64("doc_id").alias("h")).toArrow().to_pylist()
     return [(r["y"], bytes(r["t"])) for r in sorted(rows, key=lambda r: (r["h"], r["t"]))]
 
 
@@ -54,7 +56,7 @@ class Scorer:
 
     def features(self, text: bytes) -> list[float]:
         if not text:
-            return [0.0] * 4
+            return [0.0] * 3
         if self.pair is None:
             kind = zstandard.DICT_TYPE_RAWCONTENT if self.raw else zstandard.DICT_TYPE_AUTO
             dicts = [zstandard.ZstdCompressionDict(d, dict_type=kind) for d in (self.good, self.bad)]
@@ -62,19 +64,19 @@ class Scorer:
                 d.precompute_compress(level=LEVEL)
             self.pair = [zstandard.ZstdCompressor(dict_data=d, write_content_size=False, write_checksum=False, write_dict_id=False) for d in dicts]
         by_good, by_bad = self.pair
-        sizes = [(len(by_good.compress(part)), len(by_bad.compress(part))) for part in blocks(text)]
-        good, bad = map(sum, zip(*sizes))
-        per_byte = good / len(text)
-        return [(bad - good) / (bad + good), min((b - g) / (b + g) for g, b in sizes), per_byte, per_byte * per_byte]
+        sizes = lambda parts: [(len(by_good.compress(part)), len(by_bad.compress(part))) for part in parts]
+        good, bad = map(sum, zip(*sizes(blocks(text))))
+        short = [(b - g) / (b + g) for g, b in sizes(blocks(text, SHORT))]
+        return [(bad - good) / (bad + good), min(short), max(short)]
 
     def score(self, text: bytes) -> float:
         z = self.curve[0] + sum(w * x for w, x in zip(self.curve[1:], self.features(text)))
         return 1 / (1 + math.exp(-max(-40.0, min(40.0, z))))
 
 
-def blocks(text: bytes) -> list[bytes]:
-    """Equal parts of BLOCK bytes or fewer."""
-    n = -(-len(text) // BLOCK)
+def blocks(text: bytes, size: int = BLOCK) -> list[bytes]:
+    """Equal parts of ``size`` bytes or fewer."""
+    n = -(-len(text) // size)
     step = -(-len(text) // n) if n else 1
     return [text[k : k + step] for k in range(0, len(text), step)]
 
