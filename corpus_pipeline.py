@@ -8,7 +8,10 @@
 5. token_ids encodes the texts and checks that the ids decode to them.
 
 Documents with a null doc_id are told apart by nothing: stages 2 and 3 leave them as they are, the others take each of them.
-An empty table goes through all stages. All stages but the last return the columns of documents.
+A null text fails the base rule, so stage 1 drops it; a null language or source is a group of its own. Ties and repeated rows
+are as each operator states. Very long texts are documents like others in every stage. Columns with names of the operators'
+results keep their own values; names that begin with an underscore are the stages' own. An empty table goes through all
+stages. All stages but the last return the columns of documents.
 """
 
 from __future__ import annotations
@@ -31,8 +34,8 @@ def _scratch(spark: SparkSession, name: str) -> Scratch:
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    judged = quality_rules.assess(docs, _scratch(spark, "quality"), docs.columns)
-    return judged.where("kept").select(*docs.columns)
+    rows = docs.select("doc_id", "text", "lang", "source", F.struct(*docs.columns).alias("_doc"))
+    return quality_rules.assess(rows, _scratch(spark, "quality"), ["_doc"]).where("kept").select("_doc.*")
 
 
 def _keyed(docs: DataFrame, scratch: Scratch) -> DataFrame:

@@ -208,6 +208,28 @@ def test_op5_minhash(spark, docs, empty, words):
     for k in sets:
         assert (told[k].n_shingles, told[k].component_id, told[k].kept) == (len(sets[k]), find(k), find(k) == k)
     assert minhash.near_duplicates(empty, Scratch(spark, "t5e"), words, 80).count() == 0
+    text = docs.where("doc_id = 36").first().text
+    odd = spark.createDataFrame([(None, text), (1, text), (None, None), (2, text), (2, text)], "doc_id long, text string")
+    back = sorted((r.doc_id or -1, r.n_shingles > 0, r.component_id, r.kept) for r in minhash.near_duplicates(odd, Scratch(spark, "t5o"), words, 80).collect())
+    assert back == [(-1, False, None, True), (-1, True, None, True), (1, True, 1, True), (2, True, 1, False), (2, True, 1, False)]
+
+
+def test_op4_sketches_are_bounded_and_merge(spark):
+    """A bucket is at most a 32nd wide, whatever the value, and merged sketches are the sketch of the union."""
+    rng = random.Random(9)
+    rows = [(rng.choice("ab"), rng.choice("xy"), int(2 ** rng.uniform(0, 40)), 3, 7, False) for _ in range(3000)]
+    m = spark.createDataFrame(rows, "lang string, source string, m_symbols long, m_dup_lines long, m_word_len long, base_failed boolean")
+    s = quality_rules.sketches(m).where("measure = 'm_symbols'")
+    top = {r.bucket: r.n for r in s.where("level = 2").collect()}
+    assert sum(top.values()) == len(rows) and len(top) <= 64 + 32 * 40
+    want = defaultdict(int)
+    for r in rows:
+        cut = max(0, r[2].bit_length() - 6)
+        want[r[2] >> cut << cut] += 1
+        assert (r[2] >> cut << cut) >= r[2] * 31 / 32
+    assert top == want
+    per = s.where("level = 0").groupBy("bucket").sum("n").collect()
+    assert {r[0]: r[1] for r in per} == top
 
 
 def test_op6_classifier(spark, empty):
@@ -226,7 +248,7 @@ def test_op6_classifier(spark, empty):
 
 
 def test_op7_mixing(spark, docs, empty):
-    run = lambda d: mixing.mix(d, Scratch(spark, "t7"), rows_per_bucket=4).select("doc_id", "size", "source_size", "target", "taken")
+    run = lambda d: mixing.mix(d, Scratch(spark, "t7"), rows_per_bucket=4, buckets_per_shelf=2).select("doc_id", "size", "source_size", "target", "taken")
     told = run(docs)
     assert _rows(told) == _sql(spark, "op7_mixing", documents=docs)
     assert all(r.taken <= 2 * r.size for r in told.collect())
@@ -242,6 +264,7 @@ def test_op8_url_reputation(spark):
     by = {r.page_id: r for r in told.collect()}
     assert [by[k].rule for k in range(6)] == ["www.example.com/en/", "example.com/en/", "com/", "net/es/", "net/fr/", None]
     assert url_reputation.judge(pages, labels.limit(0), Scratch(spark, "t8e")).count() == len(urls) * 2
+    assert url_reputation.judge(pages.limit(0), labels, Scratch(spark, "t8f")).count() == 0
 
 
 def test_op9_nn_descent(spark):
@@ -261,8 +284,13 @@ def test_op9_nn_descent(spark):
     label = np.array([rows[k][2] for k in ids])
     link = (v @ v.T >= 0.93) & (label[:, None] == label[None, :])
     np.fill_diagonal(link, False)
-    found, true = sum(told[k].n_links for k in ids), link.sum()
-    assert true and all(told[k].n_links <= link[k].sum() for k in ids) and found >= 0.9 * true
+    least = list(range(len(ids)))
+    while True:
+        after = [min([least[k], *(least[j] for j in np.flatnonzero(link[k]))]) for k in ids]
+        if after == least:
+            break
+        least = after
+    assert link.sum() and all((told[k].n_links, told[k].component_id, told[k].kept) == (link[k].sum(), least[k], least[k] == k) for k in ids)
     assert all((told[k].n_links, told[k].component_id) == (0, k) for k in range(900, 906))
     assert nn_descent.near_duplicates(t.limit(0), Scratch(spark, "t9e")).count() == 0
 
@@ -281,6 +309,38 @@ def test_op10_sharding(spark, docs, empty):
     assert sharding.shard(empty, Scratch(spark, "t10e")).count() == 0
 
 
+def test_op10_repeated_rows_are_dealt_one_by_one(spark):
+    """4000 copies of one row, or rows without an id, spread like any other rows."""
+    for key in (7, None):
+        rows = [(key, "same text again")] * 4000 + [(k + 10, f"text number {k}") for k in range(4000)]
+        told = sharding.shard(spark.createDataFrame(rows, "doc_id long, text string").repartition(5), Scratch(spark, "t10r")).collect()
+        load = defaultdict(int)
+        for r in told:
+            load[r.shard] += r.size
+        assert len(told) == 8000 and max(load.values()) <= 1.005 * sum(load.values()) / 8 + 8 * 20
+
+
+def test_op10_walks_the_ring(spark):
+    """Every row is on the first shard clockwise from its slot that is not full; the slots' owners come from the ring."""
+    rng = random.Random(2)
+    rows = [(k, "x" * rng.randint(0, 400) + str(rng.randint(0, 300))) for k in range(3000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    told = {r.doc_id: r.shard for r in sharding.shard(docs, Scratch(spark, "t10w"), min_cell_rows=4).collect()}
+    choices = {r.slot: list(r.choices) for r in sharding.ring(spark).collect()}
+    assert all(sorted(c) == list(range(8)) for c in choices.values())
+    at = {r.doc_id: (r.slot, r.size) for r in sharding.placed(docs).collect()}
+    load = defaultdict(int)
+    for k, s in told.items():
+        load[s] += at[k][1]
+    cap, most = 1.005 * sum(load.values()) / 8, max(size for _, size in at.values())
+    walked = 0
+    for k, s in told.items():
+        passed = choices[at[k][0]][: choices[at[k][0]].index(s)]
+        walked += bool(passed)
+        assert all(load[p] >= cap - most for p in passed)
+    assert 0 < walked < 0.6 * len(rows) and max(load.values()) <= cap + 8 * most
+
+
 def _cliques(dim, sizes, rng):
     """Unit vectors in pairs of tight groups whose centres are at 0.95, each pair far from the others."""
     out = []

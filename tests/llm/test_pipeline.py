@@ -84,6 +84,18 @@ def test_odd_ids_through_near_copies_and_passages(spark, odd, tmp_path):
     assert cut.columns == odd.columns and _texts(cut) == _texts(single)
 
 
+def test_clashing_columns_keep_their_values(spark, odd):
+    """Columns of the input that are named like a measure or a verdict come through every stage unchanged."""
+    from pyspark.sql import functions as F
+
+    docs = odd.withColumns({"n_words": F.lit(777), "kept": F.lit("keepme"), "component": F.lit(-1), "taken": F.lit("t"), "size": F.lit(0.5)})
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, docs, SF)
+        assert out.columns == docs.columns, name
+        rows = out.collect()
+        assert rows and all((r.n_words, r.kept, r.component, r.taken, r["size"]) == (777, "keepme", -1, "t", 0.5) for r in rows), name
+
+
 def test_odd_ids_through_mixture(spark, odd):
     from tdroute.llm import mixing
     from tdroute.llm.common import Scratch
