@@ -68,23 +68,26 @@ def earliest_ticks(edges: DataFrame, ticks: DataFrame, queries: DataFrame) -> Da
     return first.unionByName(start).groupBy("query_id", "v").agg(F.min("ea").alias("ea"))
 
 
-def latest_ticks(edges: DataFrame, ticks: DataFrame, queries: DataFrame, max_rounds: int = 10_000) -> DataFrame:
-    """query_id, v, ld: the latest instant from which dst can be reached by t_d without waiting. queries: also dst."""
+def latest_ticks(edges: DataFrame, ticks: DataFrame, queries: DataFrame, max_rounds: int = 10_000, states: bool = False) -> DataFrame:
+    """query_id, v, ld: the latest instant from which dst can be reached by t_d without waiting. queries: also dst.
+
+    states: query_id, v, t instead, of all such instants.
+    """
     rounds = Rounds(edges.sparkSession, "latest")
     moves = edges.select(F.col("src").alias("u"), F.col("dst").alias("v"), "profile_id").join(ticks, "profile_id")
     moves = rounds.keep(moves.select("u", "v", F.col("t").alias("leave"), (F.col("t") + F.col("w")).alias("t")).repartition("v", "t"), "moves")
-    states = queries.select("query_id", F.col("dst").alias("v"), F.explode(F.sequence("t_s1", "t_d")).alias("t"))
-    states, k = rounds.keep(states, "states-0"), 0
-    frontier = states
+    known = queries.select("query_id", F.col("dst").alias("v"), F.explode(F.sequence("t_s1", "t_d")).alias("t"))
+    known, k = rounds.keep(known, "states-0"), 0
+    frontier = known
     while k < max_rounds:
         k += 1
         back = frontier.join(moves, ["v", "t"]).select("query_id", F.col("u").alias("v"), F.col("leave").alias("t")).distinct()
-        frontier = rounds.keep(back.join(states, ["query_id", "v", "t"], "left_anti"), f"frontier-{k}")
+        frontier = rounds.keep(back.join(known, ["query_id", "v", "t"], "left_anti"), f"frontier-{k}")
         if frontier.isEmpty():
             break
-        states = rounds.keep(states.unionByName(frontier), f"states-{k}")
+        known = rounds.keep(known.unionByName(frontier), f"states-{k}")
         rounds.drop(f"states-{k - 1}")
-    return states.groupBy("query_id", "v").agg(F.max("t").alias("ld"))
+    return known if states else known.groupBy("query_id", "v").agg(F.max("t").alias("ld"))
 
 
 def hops(edges: DataFrame, sources: DataFrame, max_hops: int | None = None) -> DataFrame:
@@ -102,3 +105,42 @@ def hops(edges: DataFrame, sources: DataFrame, max_hops: int | None = None) -> D
         rounds.drop(f"seen-{k - 1}")
         rounds.drop(f"frontier-{k - 1}")
     return seen
+
+
+def retrieve_ticks(labels: DataFrame, edges: DataFrame, ticks: DataFrame, parking: DataFrame, queries: DataFrame, ends: DataFrame) -> DataFrame:
+    """query_id, dst, step (0 at the destination), v, arrive, depart, w: routes decoded backwards, all queries and ends at once.
+
+    ends: query_id, dst, t, cost to explain. A round takes one leg back: at a parking vertex the arrival is the first instant
+    with the cost, elsewhere the instant itself; then comes the edge whose tail has the cost that remains, of several the one
+    that starts a trip, then the least vertex, then the latest departure.
+    """
+    rounds = Rounds(edges.sparkSession, "routes")
+    stays = broadcast_if_small(parking.select("v", "t_min"))
+    moves = edges.select("src", F.col("dst").alias("v"), "profile_id").join(ticks, "profile_id")
+    moves = rounds.keep(moves.select("src", "v", F.col("t").alias("leave"), "w", (F.col("t") + F.col("w")).alias("arrive")), "moves")
+    labels = labels.select("query_id", "v", "t", "cost")
+    at = labels.join(stays, "v", "left").groupBy("query_id", "v", "cost").agg(F.min("t").alias("first"), F.max("t_min").alias("t_min"))
+    first = rounds.keep(at, "first")
+    tails = labels.select("query_id", F.col("v").alias("src"), F.col("t").alias("was"), F.col("cost").alias("before"))
+    origin = broadcast_if_small(queries.select("query_id", F.col("src").alias("root"), "t_s1", "t_s2"))
+    cursor = ends.select("query_id", "dst", F.lit(0).alias("step"), F.col("dst").alias("v"), "t", "cost", F.lit(None).cast("long").alias("depart"))
+    out, k = None, 0
+    while True:
+        k += 1
+        here = cursor.join(first, ["query_id", "v", "cost"]).withColumn("arrive", F.when(F.col("t_min").isNull(), F.col("t")).otherwise(F.col("first")))
+        here = rounds.keep(here.select("query_id", "dst", "step", "v", "arrive", "depart", "cost"), f"here-{k}")
+        if here.isEmpty():
+            break
+        met = here.drop("depart").join(moves, ["v", "arrive"]).join(origin, "query_id").join(stays.select(F.col("v").alias("src"), "t_min"), "src", "left")
+        met = met.withColumn("rest", F.col("cost") - F.col("w")).withColumn("starts", (F.col("rest") == 0) & (F.col("src") == F.col("root")) & F.col("leave").between(F.col("t_s1"), F.col("t_s2")))
+        met = met.withColumn("was", F.col("leave") - F.coalesce("t_min", F.lit(0)))
+        held = tails.withColumnRenamed("before", "rest")
+        met = met.join(held.withColumn("held", F.lit(True)), ["query_id", "src", "was", "rest"], "left").where("starts OR held")
+        best = met.groupBy("query_id", "dst", "step", "v", "arrive").agg(F.min(F.struct((~F.col("starts")).alias("on"), "src", (-F.col("leave")).alias("left"), "rest", "was", "w")).alias("b"))
+        best = rounds.keep(best.select("query_id", "dst", "step", "v", "arrive", "b.*"), f"legs-{k}")
+        leg = here.join(best.select("query_id", "dst", "w"), ["query_id", "dst"]).select("query_id", "dst", "step", "v", "arrive", "depart", "w")
+        out = leg if out is None else out.unionByName(leg)
+        start = best.where("NOT on").select("query_id", "dst", (F.col("step") + 1).alias("step"), F.col("src").alias("v"), (-F.col("left")).alias("arrive"), (-F.col("left")).alias("depart"), F.lit(0).cast("long").alias("w"))
+        out = out.unionByName(start)
+        cursor = best.where("on").select("query_id", "dst", (F.col("step") + 1).alias("step"), F.col("src").alias("v"), F.col("was").alias("t"), F.col("rest").alias("cost"), (-F.col("left")).alias("depart"))
+    return out if out is not None else here.withColumn("w", F.lit(0).cast("long")).drop("cost")

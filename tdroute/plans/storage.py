@@ -14,10 +14,12 @@ _own: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the cluster names for checkpoints; one of our own only where none is named."""
+    """The folder that the cluster names for checkpoints, else its warehouse; in local mode one of our own."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        return f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_rounds"
     if not _own:
         _own.append(tempfile.mkdtemp(prefix="tdroute-"))
         atexit.register(shutil.rmtree, _own[0], ignore_errors=True)

@@ -426,7 +426,9 @@ SELECT p AS profile_id, t::BIGINT AS t, max(c) AS c FROM (SELECT user_id AS p, t
     "earliest_arrival_lane": f"WITH RECURSIVE {_BASE}, {_states('se', '1 = 0', 0, T1)}, {_EA} SELECT v, ea FROM ea",
     "latest_departure_lane": f"WITH RECURSIVE {_BASE}, {_LATEST} SELECT v, ld FROM ld",
     "active_windows_lane": f"WITH RECURSIVE {_BASE}, {_states('se', '1 = 0', 0, T1)}, {_EA}, {_LATEST} SELECT v, ea, ld FROM ea JOIN ld USING (v) WHERE ea <= ld",
-    "static_shortest_grid": f"WITH RECURSIVE {_GRID}, h AS (SELECT 0::BIGINT AS v, 0::BIGINT AS hops UNION SELECT ge.dst, h.hops + 1 FROM h JOIN ge ON ge.src = h.v WHERE h.hops < 20) SELECT v, min(hops) AS hops FROM h GROUP BY v",
+    "static_shortest_grid": f"""WITH RECURSIVE {_GRID}, h(v, hops) USING KEY (v) AS (
+  SELECT 0::BIGINT AS v, 0::BIGINT AS hops UNION SELECT ge.dst, min(h.hops) + 1 FROM h JOIN ge ON ge.src = h.v LEFT JOIN recurring.h r ON r.v = ge.dst WHERE r.v IS NULL GROUP BY ge.dst)
+SELECT v, hops FROM h""",
     "tick_labels_lane": f"WITH RECURSIVE {_BASE}, {_states('s', PARKING['some'])} {_label_sql('s')}",
     "tick_answer_lane": f"WITH RECURSIVE {_BASE}, {_states('s', PARKING['some'])} {_answer_sql('s')}",
     "tick_answer_min_stay": f"WITH RECURSIVE {_BASE}, {_states('s', PARKING['some'], 20)} {_answer_sql('s')}",
