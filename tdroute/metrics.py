@@ -45,10 +45,16 @@ def feasible_share(comparison: DataFrame) -> DataFrame:
 
 
 def ranking(comparison: DataFrame, eps: float = 1e-6) -> DataFrame:
-    """Per workload, the share of queries on which least driving <= iterated fastest <= fastest <= the other methods that arrive in time."""
-    wide = comparison.where("feasible").groupBy("workload", "cell", "query_id").pivot("method", ["lds", "iterated", "fastest", "earliest"]).agg(F.first("on_road"))
-    held = (F.col("lds") <= F.col("iterated") + eps) & (F.col("iterated") <= F.col("fastest") + eps) & (F.col("fastest") <= F.col("earliest") + eps)
-    return wide.where("lds IS NOT NULL AND iterated IS NOT NULL AND fastest IS NOT NULL AND earliest IS NOT NULL").groupBy("workload").agg(
+    """Per workload, the share of queries on which least driving <= iterated fastest <= fastest <= each other method that arrives in time.
+
+    Queries on which the first three have been run and have a route count; of the others, a method that misses the deadline,
+    or leaves outside the window, says nothing.
+    """
+    wide = comparison.where("feasible").groupBy("workload", "cell", "query_id").pivot("method", ["lds", "iterated", "fastest", "earliest", "latest", "shortest"]).agg(F.first("on_road"))
+    held = (F.col("lds") <= F.col("iterated") + eps) & (F.col("iterated") <= F.col("fastest") + eps)
+    for other in ("earliest", "latest", "shortest"):
+        held = held & F.coalesce(F.col("fastest") <= F.col(other) + eps, F.lit(True))
+    return wide.where("lds IS NOT NULL AND iterated IS NOT NULL AND fastest IS NOT NULL").groupBy("workload").agg(
         F.count("*").alias("queries"), F.avg(held.cast("int")).alias("share")
     )
 

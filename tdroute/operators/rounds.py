@@ -49,7 +49,7 @@ class Windows:
     """Active windows by rounds over the whole batch."""
 
     def __init__(self, edges: DataFrame, points: DataFrame, queries: DataFrame, parking: DataFrame | None = None, bucket: int = BUCKET):
-        self.rounds, self.queries, self.bucket = Rounds(edges.sparkSession, "windows"), queries, bucket
+        self.rounds, self.queries, self.bucket, self.known = Rounds(edges.sparkSession, "windows"), queries, bucket, {}
         self.lo, self.hi = _span(queries)
         live = live_pieces(edges, points, self.lo, self.hi, bucket)
         self.pieces = self.rounds.keep(live.repartition("src"), "pieces")
@@ -103,6 +103,11 @@ class Windows:
 
     def active(self, mode: str = "relaxed") -> DataFrame:
         """query_id, v, ea, ld. loose: every vertex for the whole query; tight: where nobody overtakes; relaxed: always sound."""
+        if mode not in self.known:
+            self.known[mode] = self._active(mode)
+        return self.known[mode]
+
+    def _active(self, mode: str) -> DataFrame:
         if mode == "loose":
             v = self.pieces.select(F.col("src").alias("v")).unionByName(self.pieces.select(F.col("dst").alias("v"))).distinct()
             return v.crossJoin(broadcast_if_small(self.queries.select("query_id", F.col("t_s1").alias("ea"), F.col("t_d").alias("ld"))))
@@ -167,17 +172,13 @@ def extend(picked: DataFrame, pieces: DataFrame, stays: DataFrame, windows: Data
 
 
 class Solver:
-    """State of one batch: pieces, windows, labels; step() is a round."""
+    """State of one batch: pieces, windows, labels; step() is a round. windows: a mode, or Windows that solvers of one batch share."""
 
     def __init__(self, edges, points, parking, queries, windows="relaxed", bucket=BUCKET):
         spark = edges.sparkSession
         self.rounds, self.queries, self.bucket, self.k, self.effort = Rounds(spark, "labels"), queries, bucket, 0, []
-        if windows == "loose":
-            w = Windows(edges, points, queries, bucket=bucket)
-            self.windows = w.active("loose")
-        else:
-            w = Windows(edges, points, queries, bucket=bucket)
-            self.windows = w.active(windows)
+        w = windows if isinstance(windows, Windows) else Windows(edges, points, queries, bucket=bucket)
+        self.windows = w.active("relaxed" if windows is w else windows)
         stays = parking.select("v", F.col("t_min").cast("double").alias("t_min"))
         self.stays = broadcast_if_small(stays)
         active = self.windows.join(queries.select("query_id", F.col("dst").alias("_dst")), "query_id").join(stays, "v", "left")
@@ -220,7 +221,6 @@ class Solver:
 
     def relax(self, picked: DataFrame, kept_open: DataFrame) -> None:
         """Drives picked along all edges; kept_open rows stay changed, all other rows are settled."""
-        picked = self.rounds.keep(picked, f"picked-{self.k}")
         settled = self.labels.where("NOT changed").unionByName(self.labels.where("changed").withColumn("changed", F.lit(False)))
         if kept_open is not None:
             settled = self.labels.where("NOT changed").unionByName(kept_open)

@@ -8,14 +8,13 @@ from pyspark.sql import functions as F
 from . import metrics, workloads
 from .operators import rounds, ticks
 from .plans.batch import local_batch, network
+from .plans.storage import Rounds
 from .sources import graphs
 from .sources.tables import EXAMPLE_QUERY, RingSource, example_graph, load
 from .streaming import profiles
 
 #: the tick setting: instants of one batch on the lane graph
 T1, T2, TD = 40_000, 40_060, 40_400
-#: the longest distance of the sweeps registered here; workloads.sweep runs all
-MOST = 12
 PARKING = {"none": "1 = 0", "some": "v % 5 = 1", "all": "1 = 1"}
 
 
@@ -181,7 +180,8 @@ def example_labels(spark, d):
 def example_answer(spark, d):
     e, p, k, q = example_graph(spark)
     out = None
-    for name, labels in (("whole", rounds.solve_whole(e, p, k, q)), ("banded", rounds.solve_banded(e, p, k, q, band=40.0))):
+    w = rounds.Windows(e, p, q)
+    for name, labels in (("whole", rounds.solve_whole(e, p, k, q, windows=w)), ("banded", rounds.solve_banded(e, p, k, q, band=40.0, windows=w))):
         rows = rounds.answer(labels, q).select(F.lit(name).alias("solver"), "on_road", "arrive")
         out = rows if out is None else out.unionByName(rows)
     return out
@@ -228,28 +228,59 @@ def schedule_audit(spark, d):
     return told.agg(F.sum("violations").alias("violations"))
 
 
+_swept: dict[tuple, DataFrame] = {}
+
+
+def _sweep(spark, d, name, graph="grid", **how):
+    """A whole sweep, 20 queries a cell, written once per session and folder."""
+    key = (spark.sparkContext.applicationId, d, name, graph, *how.items())
+    if key not in _swept:
+        _swept[key] = Rounds(spark, "sweep").keep(workloads.sweep(spark, d, name, graph, **how), "rows")
+    return _swept[key]
+
+
 def method_comparison(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W1", most=MOST, queries=6))
+    return metrics.mean_on_road(_sweep(spark, d, "W1"))
 
 
 def method_comparison_ring(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W2", "ring", most=4, queries=3))
+    return metrics.mean_on_road(_sweep(spark, d, "W2", "ring"))
 
 
 def window_sweep(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W3", most=5, queries=4, methods=("lds", "iterated", "fastest", "earliest")))
+    return metrics.mean_on_road(_sweep(spark, d, "W3"))
+
+
+def window_sweep_ring(spark, d):
+    return metrics.mean_on_road(_sweep(spark, d, "W3", "ring"))
 
 
 def density_sweep(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W4", most=5, queries=3, methods=("lds", "iterated", "fastest")))
+    return metrics.mean_on_road(_sweep(spark, d, "W4"))
+
+
+def density_sweep_ring(spark, d):
+    return metrics.mean_on_road(_sweep(spark, d, "W4", "ring"))
 
 
 def parking_sweep(spark, d):
-    return metrics.mean_on_road(workloads.sweep(spark, d, "W5", most=MOST, queries=4, methods=("lds",)))
+    return metrics.mean_on_road(_sweep(spark, d, "W5"))
+
+
+def parking_sweep_ring(spark, d):
+    return metrics.mean_on_road(_sweep(spark, d, "W5", "ring"))
+
+
+def running_time(spark, d):
+    """Seconds and effort per cell: least driving with the iterated baseline over distance, with the fastest over window and density."""
+    rows = _sweep(spark, d, "W1").where("method IN ('lds', 'iterated')")
+    for name in ("W3", "W4", "W5"):
+        rows = rows.unionByName(_sweep(spark, d, name).where("method IN ('lds', 'fastest')"))
+    return metrics.effort(rows)
 
 
 def saving_cube(spark, d):
-    return metrics.saving_cube(workloads.sweep(spark, d, "W1", most=MOST, queries=4))
+    return metrics.saving_cube(_sweep(spark, d, "W1").unionByName(_sweep(spark, d, "W2", "ring")))
 
 
 def label_turning_points(spark, d):
@@ -258,11 +289,12 @@ def label_turning_points(spark, d):
 
 
 def search_effort(spark, d):
-    return metrics.effort(workloads.sweep(spark, d, "W5", most=MOST, queries=3, methods=("lds", "lds_banded", "fastest"))).drop("seconds")
+    """Both solvers and the fastest path over parking shares, at the least distance of the scale."""
+    return metrics.effort(_sweep(spark, d, "W5", near=True, methods=("lds", "lds_banded", "fastest")))
 
 
 def ranking(spark, d):
-    return metrics.ranking(workloads.sweep(spark, d, "W1", most=MOST, queries=6))
+    return metrics.ranking(_sweep(spark, d, "W1").unionByName(_sweep(spark, d, "W2", "ring")))
 
 
 def tour_layers(spark, d):
@@ -329,7 +361,8 @@ _NAMES = """profile_points_lane profile_pieces_lane profile_points_ring grid_edg
 edge_cost_at edge_cost_asof fifo_violations fifo_repair_points least_arrivals profile_downsample earliest_arrival_lane latest_departure_lane
 active_windows_lane static_shortest_grid tick_labels_lane tick_answer_lane tick_answer_min_stay tick_parking_sweep tick_window_sweep
 tick_fastest_lane running_min_labels example_labels example_answer example_schedule whole_answer_grid banded_answer_grid schedule_grid
-schedule_audit method_comparison method_comparison_ring window_sweep density_sweep parking_sweep saving_cube label_turning_points
+schedule_audit method_comparison method_comparison_ring window_sweep window_sweep_ring density_sweep density_sweep_ring parking_sweep parking_sweep_ring
+running_time saving_cube label_turning_points
 search_effort ranking tour_layers tour_chain truck_rests night_penalty speed_by_hour session_trips live_profile late_events
 unreachable_queries common_parking edge_set_difference""".split()
 QUERIES = {n: globals()[n] for n in _NAMES}

@@ -17,6 +17,9 @@ from .schema import COMPARISON, ddl
 from .sources import graphs
 
 HOUR = 3600
+METHODS = ("lds", "iterated", "fastest", "earliest", "latest", "shortest")
+#: the longest distance at which the single-task code of a method is run; others have no bound
+REACH = {"fastest": 10, "iterated": 10, "lds": 15, "lds_banded": 5}
 #: scale by number of vertices of the grid and the ring: cells of W1 and W2
 GRID_DISTANCES = ((10_000, (10, 20, 30, 50)), (1_000, (5, 10, 15, 25)), (0, (3, 6, 9, 12)))
 RING_HOPS = ((1_000, (5, 10, 15, 19)), (100, (4, 8, 11, 14)), (0, (1, 2, 3)))
@@ -26,11 +29,13 @@ def distances(table, n: int) -> tuple[int, ...]:
     return next(d for least, d in table if n >= least)
 
 
-def cells(name: str, n: int, graph: str = "grid", most: int | None = None) -> list[dict]:
-    """The cells of a sweep: workload, cell, distance, window, density, parking. most: the longest distance asked for."""
+def cells(name: str, n: int, graph: str = "grid", near: bool = False) -> list[dict]:
+    """The cells of a sweep: workload, cell, distance, window, density, parking. 
+
+    The sweeps but those over distance use the second distance or, where that is out of a method's reach or near is set, the least.
+    """
     table = distances(GRID_DISTANCES if graph == "grid" else RING_HOPS, n)
-    table = tuple(d for d in table if most is None or d <= most) or (min(table[0], most),)
-    mid = table[1] if len(table) > 1 else table[0]
+    mid = table[0 if near or table[1] > min(REACH["lds"], REACH["fastest"]) else 1]
     base = {"workload": name, "graph": graph, "distance": mid, "window": 4 * HOUR, "density": 100, "parking": 10}
     sweeps = {
         "W1": [("distance", d) for d in table], "W2": [("distance", d) for d in table], "W3": [("window", h * HOUR) for h in (1, 2, 3, 4)],
@@ -47,29 +52,50 @@ def graph_tables(spark: SparkSession, sf_dir: str, graph: str) -> tuple[DataFram
     return graphs.lane_edges(spark, sf_dir), graphs.lane_points(spark, sf_dir)
 
 
-def run_cell(spark: SparkSession, tables: tuple[DataFrame, DataFrame], cell: dict, queries: int = 20, methods=("lds", "iterated", "fastest", "earliest", "latest", "shortest"), tasks: int = 8, fixed_deadline: bool = True) -> DataFrame:
-    """COMPARISON rows of a cell. fixed_deadline: the deadline counts from a four-hour window, whatever the window, so that
-    wider windows contain narrower ones."""
+def run_cells(spark: SparkSession, tables: tuple[DataFrame, DataFrame], cells_: list[dict], queries: int = 20, methods=METHODS, reach: dict[str, int] | None = None, fixed_deadline: bool = True) -> DataFrame:
+    """COMPARISON rows of all cells in one pass: first the queries, a task each, then a task for each query and method.
+
+    reach: the longest distance at which a method is run (REACH). fixed_deadline: the deadline counts from a four-hour window,
+    whatever the window, so that wider windows contain narrower ones.
+    """
     edges, points = tables
-    v = graphs.vertices(edges)
-    net = network(edges, graphs.thin(points, cell["density"]), graphs.parking_share(v, cell["parking"]))
-    workload, name, distance, window = cell["workload"], cell["cell"], cell["distance"], float(cell["window"])
+    reach = REACH if reach is None else reach
+    v, nets = graphs.vertices(edges), {}
+    for c in cells_:
+        if (c["density"], c["parking"]) not in nets:
+            nets[c["density"], c["parking"]] = network(edges, graphs.thin(points, c["density"]), graphs.parking_share(v, c["parking"]))
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = []
+            for k in b.column("id").to_pylist():
+                c, i = cells_[k // queries], k % queries
+                q = make_query(nets[c["density"], c["parking"]].value, i, c["distance"], float(c["window"]), 4.0 * HOUR if fixed_deadline else float(c["window"]))
+                if q is not None:
+                    rows.append((k // queries, *q))
+            cols = list(zip(*rows)) if rows else [[]] * len(_ASKED)
+            yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(cols, _ASKED)], schema=_ASKED)
+
+    asked = spark.range(0, len(cells_) * queries, 1, len(cells_) * queries).mapInArrow(ask, "cell int, query_id long, src long, dst long, t_s1 double, t_s2 double, t_d double")
+    runs = [(k, m) for m in methods for k, c in enumerate(cells_) if c["distance"] <= reach.get(m, c["distance"])]
+    units = asked.join(F.broadcast(spark.createDataFrame(runs, "cell int, method string")), "cell")  # cells x methods rows
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from .operators import local
 
         for b in batches:
             rows = []
-            for i in b.column("id").to_pylist():
-                q = make_query(net.value, i, distance, window, 4.0 * HOUR if fixed_deadline else window)
-                if q is not None:
-                    rows += [compare(local, net.value, q, workload, name, m) for m in methods]
+            for u in b.to_pylist():
+                c = cells_[u["cell"]]
+                q = local.Query(*(u[x] for x in ("query_id", "src", "dst", "t_s1", "t_s2", "t_d")))
+                rows.append(compare(local, nets[c["density"], c["parking"]].value, q, c["workload"], c["cell"], u["method"]))
             cols = list(zip(*rows)) if rows else [[] for _ in COMPARISON]
-            yield pa.RecordBatch.from_arrays([pa.array(c, _ARROW[f.dataType.simpleString()]) for c, f in zip(cols, COMPARISON)], COMPARISON.fieldNames())
+            yield pa.RecordBatch.from_arrays([pa.array(x, _ARROW[f.dataType.simpleString()]) for x, f in zip(cols, COMPARISON)], COMPARISON.fieldNames())
 
-    return spark.range(queries).repartition(tasks, "id").mapInArrow(run, ddl(COMPARISON))
+    return units.repartition(max(1, len(runs) * queries)).mapInArrow(run, ddl(COMPARISON))
 
 
+_ASKED = pa.schema([("cell", pa.int32()), *((x, pa.int64()) for x in ("query_id", "src", "dst")), *((x, pa.float64()) for x in ("t_s1", "t_s2", "t_d"))])
 _ARROW = {"string": pa.string(), "bigint": pa.int64(), "double": pa.float64(), "boolean": pa.bool_()}
 
 
@@ -107,12 +133,7 @@ def compare(local, net, q, workload, cell, method):
     return (workload, cell, q.query_id, method, *told, perf_counter() - began, *counts)
 
 
-def sweep(spark: SparkSession, sf_dir: str, name: str, graph: str = "grid", most: int | None = None, **how) -> DataFrame:
-    """All cells of a sweep, up to a longest distance."""
-    edges, points = (x.cache() for x in graph_tables(spark, sf_dir, graph))
-    n = graphs.vertices(edges).count()
-    out = None
-    for cell in cells(name, n, graph, most):
-        rows = run_cell(spark, (edges, points), cell, **how)
-        out = rows if out is None else out.unionByName(rows)
-    return out
+def sweep(spark: SparkSession, sf_dir: str, name: str, graph: str = "grid", near: bool = False, **how) -> DataFrame:
+    """All cells of a sweep. The graph is gathered once for each density and parking share."""
+    tables = graph_tables(spark, sf_dir, graph)
+    return run_cells(spark, tables, cells(name, graphs.vertices(tables[0]).count(), graph, near), **how)
