@@ -395,7 +395,7 @@ sp AS (SELECT v AS dst, {leave}::BIGINT AS depart, t AS arrive, t - {leave} AS o
 _EARLY = f"{_states('se', '1 = 0', 0, T1)}, ea AS (SELECT v, min(t) AS ea FROM se GROUP BY v)"
 _CMP = f"""{_BASE}, {_states('s1', PARKING['some'])}, {_states('s2', PARKING['none'])}, {_EARLY}, {_tree_sql('hops')},
 cm AS (
-  SELECT 'tick' AS workload, 'parity=' || (e.dst % 2) AS cell, e.dst AS query_id, m.method, m.on_road::DOUBLE AS on_road, m.on_road IS NOT NULL AS feasible
+  SELECT 'tick' AS workload, 'parity=' || (e.dst % 2) AS cell, e.dst AS query_id, e.method, m.on_road::DOUBLE AS on_road, m.on_road IS NOT NULL AS feasible
   FROM (SELECT e.dst, k.method FROM (SELECT DISTINCT dst FROM le WHERE dst <> {_SRC}) e, (SELECT unnest(['lds', 'fastest', 'earliest', 'shortest']) AS method) k) e
   LEFT JOIN (
     SELECT 'lds' AS method, dst, on_road FROM ({_answer_sql('s1')}) UNION ALL SELECT 'fastest', dst, on_road FROM ({_answer_sql('s2')})
