@@ -18,8 +18,9 @@ from .sources import graphs
 
 HOUR = 3600
 METHODS = ("lds", "iterated", "fastest", "earliest", "latest", "shortest")
-#: the longest distance at which the single-task code of a method is run; others have no bound
-REACH = {"fastest": 10, "iterated": 10, "lds": 15, "lds_banded": 5}
+#: the longest distance at which the single-task code of a method is run on a graph; others have no bound. On the ring, nearly all
+#: vertices are within reach of a trip of 8 hops
+REACH = {"grid": {"fastest": 10, "iterated": 10, "lds": 15, "lds_banded": 5}, "ring": {"fastest": 5, "iterated": 5, "lds": 5, "lds_banded": 3}}
 #: scale by number of vertices of the grid and the ring: cells of W1 and W2
 GRID_DISTANCES = ((10_000, (10, 20, 30, 50)), (1_000, (5, 10, 15, 25)), (0, (3, 6, 9, 12)))
 RING_HOPS = ((1_000, (5, 10, 15, 19)), (100, (4, 8, 11, 14)), (0, (1, 2, 3)))
@@ -35,7 +36,7 @@ def cells(name: str, n: int, graph: str = "grid", near: bool = False) -> list[di
     The sweeps but those over distance use the second distance or, where that is out of a method's reach or near is set, the least.
     """
     table = distances(GRID_DISTANCES if graph == "grid" else RING_HOPS, n)
-    mid = table[0 if near or table[1] > min(REACH["lds"], REACH["fastest"]) else 1]
+    mid = table[0 if near or table[1] > min(REACH[graph]["lds"], REACH[graph]["fastest"]) else 1]
     base = {"workload": name, "graph": graph, "distance": mid, "window": 4 * HOUR, "density": 100, "parking": 10}
     sweeps = {
         "W1": [("distance", d) for d in table], "W2": [("distance", d) for d in table], "W3": [("window", h * HOUR) for h in (1, 2, 3, 4)],
@@ -59,7 +60,7 @@ def run_cells(spark: SparkSession, tables: tuple[DataFrame, DataFrame], cells_:
     whatever the window, so that wider windows contain narrower ones.
     """
     edges, points = tables
-    reach = REACH if reach is None else reach
+    reach = REACH.get(cells_[0]["graph"], {}) if reach is None else reach
     v, nets = graphs.vertices(edges), {}
     for c in cells_:
         if (c["density"], c["parking"]) not in nets:
