@@ -14,8 +14,9 @@ classes alone, decide on the spot which pairs are worth the comparison of their
 entry that it shares only. No pair is dropped for the number of its partners.
 
 Nulls: a null text has an empty set, which links with nothing (as have texts without words). Rows with a null doc_id link with
-nothing; they come back with the size of their set, no component, and kept. Repeated rows are copies of each other. Sets of
-very long texts are hashed whole, signatures in slices of a bounded number of shingles. An empty table gives an empty result.
+nothing; they come back with the size of their set, no component, and kept. Repeated rows are copies of each other. Rows of
+one doc_id with different texts are one document: each tells the size of its own set, and the links of all of them are the
+document's. Sets of very long texts are hashed whole, signatures in slices of a bounded number of shingles. An empty table gives an empty result.
 Only doc_id and text are read.
 """
 
@@ -238,6 +239,36 @@ class Linker:
 def near_duplicates(docs: DataFrame, scratch: Scratch, words: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, one row per row of docs."""
     signed = scratch.keep(sign(docs, words), "signed")
+    per_id = signed.where("doc_id is not null").groupBy("doc_id").agg(*[f(c).alias(f"{f.__name__}_{c}") for f in (F.min, F.max) for c in ("h1", "h2")])
+    if per_id.where("min_h1 <> max_h1 or min_h2 <> max_h2").isEmpty():
+        found = _linked(docs, signed, scratch, words, percent)
+    else:
+        found = _linked_texts(docs, scratch, words, percent)
+    return found.select(
+        "doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept")
+    )
+
+
+def _linked_texts(docs: DataFrame, scratch: Scratch, words: int, percent: int) -> DataFrame:
+    """doc_id, n, component_id where one doc_id has different texts: each text is numbered and linked as a document of its
+    own, in the order of doc_id, then the components that share a doc_id are joined."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("hash"))
+    texts = rows.where("doc_id is not null").select("doc_id", "hash").distinct().orderBy("doc_id", "hash")
+    keys = scratch.keep(texts.withColumn("key", F.monotonically_increasing_id()), "keys")
+    keyed = scratch.keep(rows.join(keys, ["doc_id", "hash"], "left").select(F.col("key").alias("doc_id"), "text"), "keyed")
+    found = _linked(keyed, scratch.keep(sign(keyed, words), "signed-texts"), scratch, words, percent)
+    found = scratch.keep(found.withColumnsRenamed({"doc_id": "key", "component_id": "group"}), "found-texts")
+    own = found.join(keys.select("key", "doc_id"), "key", "left")
+    groups = own.where("key is not null").groupBy("group").agg(F.min("doc_id").alias("least"))
+    told = scratch.keep(own.join(groups, "group", "left").select("doc_id", "n", "least"), "told")
+    labels = components(told.where("doc_id is not null").select(F.col("doc_id").alias("a"), F.col("least").alias("b")), scratch, "texts")
+    return told.join(labels, told["doc_id"] == labels["id"], "left").select(
+        "doc_id", "n", F.coalesce("component", "doc_id").alias("component_id")
+    )
+
+
+def _linked(docs: DataFrame, signed: DataFrame, scratch: Scratch, words: int, percent: int) -> DataFrame:
+    """doc_id, n, component_id of documents whose rows of one doc_id have one set."""
     full = signed.where("n > 0 and doc_id is not null")
     classes = full.groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("id"))
     classes = scratch.keep(classes, "classes")
@@ -255,9 +286,7 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, words: int = 5, percent:
     else:
         found = found.withColumn("component_id", F.col("id"))
     rest = signed.where("n = 0 or doc_id is null").select("doc_id", "n", F.col("doc_id").alias("component_id"))
-    return found.select("doc_id", "n", "component_id").unionByName(rest).select(
-        "doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept")
-    )
+    return found.select("doc_id", "n", "component_id").unionByName(rest)
 
 
 def _first_shared(equal: np.ndarray) -> np.ndarray:

@@ -214,6 +214,18 @@ def test_op5_minhash(spark, docs, empty, words):
     assert back == [(-1, False, None, True), (-1, True, None, True), (1, True, 1, True), (2, True, 1, False), (2, True, 1, False)]
 
 
+def test_op5_different_texts_of_one_id(spark):
+    """A document's links are those of all texts that come under its id, whichever of them is the least of its class."""
+    say = lambda k: " ".join(f"w{k}x{j}" for j in range(100))
+    near = lambda k: say(k).rsplit(" ", 2)[0]
+    rows = [(5, say(0)), (5, say(1)), (6, near(0)), (7, near(1)), (8, say(2)), (8, ""), (9, say(2)), (3, say(3)), (9, near(3)), (10, say(4)), (None, say(0)), (5, say(0))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = minhash.near_duplicates(docs, Scratch(spark, "t5two"), 4, 80).collect()
+    assert sorted((r.doc_id or -1, r.n_shingles) for r in found) == sorted((d or -1, max(0, len(t.split()) - 3)) for d, t in rows)
+    group = {5: 5, 6: 5, 7: 5, 8: 3, 9: 3, 3: 3, 10: 10, None: None}
+    assert all((r.component_id, r.kept) == (group[r.doc_id], group[r.doc_id] == r.doc_id) for r in found)
+
+
 def test_op4_sketches_are_bounded_and_merge(spark):
     """A bucket is at most a 32nd wide, whatever the value, and merged sketches are the sketch of the union."""
     rng = random.Random(9)
