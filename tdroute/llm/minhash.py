@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, broadcast_if_small
+from .common import Scratch, broadcast_if_small, sliced
 from .components import components
 
 CHUNKS, CHUNK, ERRORS = 12, 5, 1
@@ -48,13 +48,17 @@ _PLACE = _rng.integers(1, 2**63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
+#: word hashes that a worker remembers; documents that it unpacks at a time
+REMEMBERED, UNPACKED = 200_000, 500
+
+
 class _Words(dict):
-    """Word -> 64-bit hash; forgets all beyond a million words."""
+    """Word -> 64-bit hash; forgets all beyond REMEMBERED words."""
 
     def __missing__(self, w: bytes) -> int:
         import xxhash
 
-        if len(self) > 1_000_000:
+        if len(self) > REMEMBERED:
             self.clear()
         self[w] = h = xxhash.xxh64_intdigest(w)
         return h
@@ -101,7 +105,7 @@ def sign(docs: DataFrame, words: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        for b in batches:
+        for b in sliced(batches, UNPACKED):
             ids = b.column("doc_id")
             sets = [shingles(t, words) for t in b.column("text").to_pylist()]
             full = [k for k, s in enumerate(sets) if len(s)]
@@ -172,7 +176,7 @@ class Linker:
         words = self.words
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
+            for b in sliced(batches, UNPACKED):
                 found = [shingles(t, words).view(np.int64) for t in b.column("text").to_pylist()]
                 yield pa.RecordBatch.from_arrays([b.column("id"), pa.array(found, pa.list_(pa.int64()))], ["id", "s"])
 
@@ -184,7 +188,7 @@ class Linker:
         words = self.words
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
+            for b in sliced(batches, UNPACKED):
                 if b.num_rows:
                     found = signatures([shingles(t, words) for t in b.column("text").to_pylist()], range(SYMBOLS, SYMBOLS + SKETCH))
                     yield pa.RecordBatch.from_arrays([b.column("id"), pa.array([r.tobytes() for r in found.astype(np.uint8)], pa.binary())], ["id", "sketch"])

@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, broadcast_if_small, release_shuffles
+from .common import Scratch, broadcast_if_small, release_shuffles, sliced
 
 LENGTH, GRAM, BATCHES, REMEMBERED = 100, 32, 3, 100_000
 #: windows per piece of a very long text; documents that a worker unpacks at a time; parts of a core's windows in the next round
@@ -87,13 +87,6 @@ def runs(text: bytes, length: int = LENGTH, gram: int = GRAM):
     return [np.concatenate(x) for x in zip(*found)] if found else None
 
 
-def _few(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The batches in slices of UNPACKED rows, since texts and spans take much more room as Python objects."""
-    for b in batches:
-        for at in range(0, b.num_rows, UNPACKED):
-            yield b.slice(at, UNPACKED)
-
-
 def _rows(columns: list) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, _ROW)], schema=_ROW)
 
@@ -111,7 +104,7 @@ def index_entries(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
             for c, v in zip(out, row):
                 c.append(v)
 
-        for b in _few(batches):
+        for b in sliced(batches, UNPACKED):
             for doc, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist()):
                 data = (text or "").encode()
                 found = runs(data, length, gram)
@@ -266,7 +259,7 @@ def _contexts(docs: DataFrame, rivals: DataFrame, length: int, gram: int) -> Dat
         import xxhash
 
         out: list[list] = [[] for _ in _CORED]
-        for b in _few(batches):
+        for b in sliced(batches, UNPACKED):
             for d, text, places in zip(b.column("doc").to_pylist(), b.column("text").to_pylist(), b.column("r").to_pylist()):
                 for p in places:
                     lo, left = p >> 24, p >> 12 & 0xFFF
@@ -398,7 +391,7 @@ def digest(docs: DataFrame, found: DataFrame, length: int = LENGTH) -> DataFrame
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in _few(batches):
+        for b in sliced(batches, UNPACKED):
             rows: list[list] = [[], [], [], []]
             for text, spans in zip(b.column("text").to_pylist(), b.column("_spans").to_pylist()):
                 data = (text or "").encode()
