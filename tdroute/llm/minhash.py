@@ -37,7 +37,7 @@ SYMBOLS = CHUNKS * CHUNK
 #: a proposed pair with more differing symbols is not worth the comparison of its sets
 MOST_DIFFERENCES = 28
 #: minima in a sketch of leftover classes, of a byte each, and the standard deviations allowed below the expected agreement
-SKETCH, DEVIATIONS = 512, 6.0
+SKETCH, DEVIATIONS = 1152, 6.0
 #: classes of one entry that meet in one task
 BLOCK = 512
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
