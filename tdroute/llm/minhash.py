@@ -4,14 +4,16 @@ A document's set holds its distinct shingles of ``words`` words (lower-cased A-Z
 signature has CHUNKS x CHUNK symbols of 16 bits, each the tail of one minimum. Two signatures that differ in fewer than
 CHUNKS * (ERRORS + 1) symbols have, by the pigeonhole principle, a chunk with ERRORS differences or fewer; so every chunk is
 entered once for each choice of ERRORS symbols left out, and equal entries meet. At a similarity of 0.8 a pair is over that
-threshold with a probability of about 2e-4; pairs well over it (MOST_DIFFERENCES) are not the join's and are passed over when
-they meet by chance. Links are confirmed on whole sets.
+threshold with a probability of about 2e-4. Links are confirmed on whole sets.
 
-Equal sets are one class from the start; of an entry's classes each is compared with the least one only; and classes already
-in one component need no further link. What is left are entries with classes of several components. Their classes outside
-the entry's largest component meet the entry's others block by block, where signatures, and longer sketches made for these
-classes alone, decide on the spot which pairs are worth the comparison of their sets; a pair is looked at in the first
-entry that it shares only. No pair is dropped for the number of its partners.
+Equal sets are one class from the start; of an entry's classes each is compared with the least one first, if their signatures
+are alike; and classes already in one component need no further link. What is left are entries with classes of several
+components. Their classes outside the entry's largest component meet the entry's others block by block, with their sets cut
+to 32 bits a shingle: what two of these have in common is never less than what the sets have, so no link is lost there, and
+of the links found in a block only those that join components leave it. They are confirmed on whole sets too; the entries of
+one that fails are looked at again, without leaving out any. Sets of more than LONG shingles go as sketches, which tell the
+pairs worth a comparison. A pair is looked at in the first entry that it shares only. No pair is dropped for the number of
+its partners.
 
 Nulls: a null text has an empty set, which links with nothing (as have texts without words). Rows with a null doc_id link with
 nothing; they come back with the size of their set, no component, and kept. Repeated rows are copies of each other. Rows of
@@ -34,9 +36,11 @@ from .components import components
 
 CHUNKS, CHUNK, ERRORS = 12, 5, 1
 SYMBOLS = CHUNKS * CHUNK
-#: a proposed pair with more differing symbols is not worth the comparison of its sets
+#: a pair with more differing symbols is not compared at first, but with the leftover ones
 MOST_DIFFERENCES = 28
-#: minima in a sketch of leftover classes, of a byte each, and the standard deviations allowed below the expected agreement
+#: shingles of the largest set that goes to the blocks whole
+LONG = 4096
+#: minima in a sketch of a longer one, of a byte each, and the standard deviations allowed below the expected agreement
 SKETCH, DEVIATIONS = 1152, 6.0
 #: classes of one entry that meet in one task
 BLOCK = 512
@@ -183,18 +187,27 @@ class Linker:
         texts = self.docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(broadcast_if_small(ids, 500_000), "id")
         return self.scratch.keep(texts.mapInArrow(run, "id long, s array<long>"), name)
 
-    def sketches(self, ids: DataFrame) -> DataFrame:
-        """id, sketch of the wanted classes."""
-        words = self.words
+    def carried(self, ids: DataFrame) -> DataFrame:
+        """id, s (the set, 32 bits a shingle; null for long ones), sketch (null for short ones) of the wanted classes.
+
+        Sets of a size that a link to a long one allows have both.
+        """
+        words, percent = self.words, self.percent
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in sliced(batches, UNPACKED):
-                if b.num_rows:
-                    found = signatures([shingles(t, words) for t in b.column("text").to_pylist()], range(SYMBOLS, SYMBOLS + SKETCH))
-                    yield pa.RecordBatch.from_arrays([b.column("id"), pa.array([r.tobytes() for r in found.astype(np.uint8)], pa.binary())], ["id", "sketch"])
+                sets = [shingles(t, words) for t in b.column("text").to_pylist()]
+                short = [(s >> np.uint64(32)).astype(np.uint32).tobytes() if len(s) <= LONG else None for s in sets]
+                long = [k for k, s in enumerate(sets) if 100 * len(s) >= percent * LONG]
+                sketch: list[bytes | None] = [None] * len(sets)
+                if long:
+                    found = signatures([sets[k] for k in long], range(SYMBOLS, SYMBOLS + SKETCH)).astype(np.uint8)
+                    for k, row in zip(long, found):
+                        sketch[k] = row.tobytes()
+                yield pa.RecordBatch.from_arrays([b.column("id"), pa.array(short, pa.binary()), pa.array(sketch, pa.binary())], ["id", "s", "sketch"])
 
         texts = self.docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(broadcast_if_small(ids, 500_000), "id")
-        return texts.mapInArrow(run, "id long, sketch binary").dropDuplicates(["id"])
+        return texts.mapInArrow(run, "id long, s binary, sketch binary").dropDuplicates(["id"])
 
     def across(self, pairs: DataFrame) -> DataFrame:
         """The pairs whose ends are not yet in one component."""
@@ -204,15 +217,16 @@ class Linker:
         told = pairs.join(one("a"), "a", "left").join(one("b"), "b", "left")
         return told.where("coalesce(c_a, a) <> coalesce(c_b, b)").select(*pairs.columns)
 
-    def confirm(self, pairs: DataFrame, at_once: bool = False) -> None:
+    def confirm(self, pairs: DataFrame, at_once: bool = False) -> DataFrame | None:
         """Decides all pairs (a, b, differ): first the most alike partner of each class, then what is still across.
 
-        at_once: all in one go, for pairs that are across and seldom links.
+        at_once: all in one go, for pairs that are across. Returns the links found last.
         """
         k = self.step = self.step + 1
         pairs = self.scratch.keep(pairs, f"pairs-{k}")
+        sure = None
         if pairs.isEmpty():
-            return
+            return sure
         ends = [pairs.select(F.col(x).alias("id")).distinct() for x in ("a", "b")]
         ids = self.scratch.keep(ends[0].unionByName(ends[1]).distinct(), f"ids-{k}")
         sets = self.sets(ids, f"sets-{k}")
@@ -238,6 +252,7 @@ class Linker:
                 edges = edges.unionByName(self.labels.select(F.col("id").alias("a"), F.col("component").alias("b")))
             self.labels = self.scratch.keep(components(edges, self.scratch, f"cc-{k}-{turn}"), f"labels-{k}-{turn}")
         self.scratch.drop(f"sets-{k}")
+        return sure
 
 
 def near_duplicates(docs: DataFrame, scratch: Scratch, words: int = 5, percent: int = 80) -> DataFrame:
@@ -283,7 +298,12 @@ def _linked(docs: DataFrame, signed: DataFrame, scratch: Scratch, words: int, pe
     proposed = keys.withColumnRenamed("id", "b").join(least, "key").where("a <> b").select("a", "b").distinct()
     linker = Linker(docs, words, percent, scratch)
     linker.confirm(near(scratch.keep(proposed, "stars"), reps, percent))
-    linker.confirm(leftover(reps, linker, percent), at_once=True)
+    left = scratch.keep(leftover(reps, linker, percent), "left")
+    sure = linker.confirm(left.select("a", "b", "differ"), at_once=True)
+    failed = left.where("whole") if sure is None else left.where("whole").join(sure, ["a", "b"], "left_anti")
+    again = scratch.keep(failed.select("key").distinct(), "again")
+    if not again.isEmpty():
+        linker.confirm(leftover(reps, linker, percent, again).select("a", "b", "differ"), at_once=True)
     found = full.select("doc_id", "n", "h1", "h2").join(classes.select("h1", "h2", "id"), ["h1", "h2"])
     if linker.labels is not None:
         found = found.join(linker.labels, "id", "left").withColumn("component_id", F.coalesce("component", "id"))
@@ -303,48 +323,93 @@ def _first_shared(equal: np.ndarray) -> np.ndarray:
     return chunk * CHUNK + left_out
 
 
-def _admitted(group: pa.Table, percent: int) -> pa.RecordBatch:
-    """a, b, differ of the pairs of one entry, or of two of its blocks, that sizes, signatures and sketches admit."""
-    ids, comp, most, n, x, y, slot = (group.column(c).to_numpy() for c in ("id", "c", "most", "n", "x", "y", "slot"))
+class _Sets:
+    """The cut sets of a block's rows, for counting what one has in common with others."""
+
+    def __init__(self, raw: list[bytes | None]):
+        held = [np.frombuffer(s or b"", np.uint32) for s in raw]
+        self.ends = np.cumsum([len(s) for s in held])
+        self.starts = self.ends - [len(s) for s in held]
+        values, self.place = np.unique(np.concatenate(held), return_inverse=True)
+        self.mark = np.zeros(len(values), bool)
+
+    def common(self, i: int, others: np.ndarray) -> np.ndarray:
+        """Shingles of each of the others that i has, too; never too few."""
+        own = self.place[self.starts[i] : self.ends[i]]
+        self.mark[own] = True
+        if 4 * len(others) > len(self.ends):
+            upto = np.concatenate([[0], np.cumsum(self.mark[self.place])])
+            found = upto[self.ends[others]] - upto[self.starts[others]]
+        else:
+            found = np.array([np.count_nonzero(self.mark[self.place[lo:hi]]) for lo, hi in zip(self.starts[others], self.ends[others])], np.int64)
+        self.mark[own] = False
+        return found
+
+
+PAIRS = "key long, a long, b long, differ int, whole boolean"
+
+
+def _links(group: pa.Table, percent: int, every: bool) -> pa.RecordBatch:
+    """key, a, b, differ, whole of the pairs of one entry, or of two of its blocks, that join components.
+
+    whole tells pairs decided on their cut sets; with every, links of what is joined by now come as well.
+    """
+    key, ids, comp, most, n, x, y, slot = (group.column(c).to_numpy() for c in ("key", "id", "c", "most", "n", "x", "y", "slot"))
     mine = group.column("mine").to_numpy()
     sig = np.frombuffer(b"".join(group.column("sig").to_pylist()), np.uint16).reshape(-1, SYMBOLS)
-    sketch = np.frombuffer(b"".join(group.column("sketch").to_pylist()), np.uint8).reshape(-1, SKETCH)
+    raw = group.column("sketch").to_pylist()
     j = percent / 100
     expected = j + (1 - j) / 256
     fewest = SKETCH * (expected - DEVIATIONS * (expected * (1 - expected) / SKETCH) ** 0.5)
-    out: list[list[np.ndarray]] = [[], [], []]
+    root, sets = comp.copy(), None
+    out: list[tuple[int, int, int, bool]] = []
     for i in np.flatnonzero(comp != most):
-        ok = (comp != comp[i]) & (100 * np.minimum(n, n[i]) >= percent * np.maximum(n, n[i]))
+        ok = (root != root[i]) & (100 * np.minimum(n, n[i]) >= percent * np.maximum(n, n[i]))
         ok &= (comp == most) | (ids > ids[i])  # a pair of two outsiders once
         ok &= (mine != mine[i]) | (x == y)  # pairs of one block belong to the block's own task
         k = np.flatnonzero(ok)
+        k = k[_first_shared(sig[k] == sig[i]) == slot[i]] if len(k) else k
+        long = (n[k] > LONG) | (n[i] > LONG)
+        for m in k[long]:
+            agree = np.count_nonzero(np.frombuffer(raw[m], np.uint8) == np.frombuffer(raw[i], np.uint8))
+            if agree >= fewest:
+                out.append((i, m, SKETCH - agree, False))
+        k = k[~long]
         if not len(k):
             continue
-        equal = sig[k] == sig[i]
-        same = equal.sum(1)
-        good = (same >= SYMBOLS - MOST_DIFFERENCES) & (_first_shared(equal) == slot[i])
-        k = k[good]
-        agree = (sketch[k] == sketch[i]).sum(1)
-        k, agree = k[agree >= fewest], agree[agree >= fewest]
-        for c, v in zip(out, (np.minimum(ids[k], ids[i]), np.maximum(ids[k], ids[i]), SKETCH - agree)):
-            c.append(v)
-    cols = [np.concatenate(c) if c else np.empty(0, np.int64) for c in out]
-    return pa.RecordBatch.from_arrays([pa.array(cols[0].astype(np.int64)), pa.array(cols[1].astype(np.int64)), pa.array(cols[2].astype(np.int32))], ["a", "b", "differ"])
-
-
-def leftover(reps: DataFrame, linker: Linker, percent: int) -> DataFrame:
-    """a, b, differ: the pairs still worth a comparison of sets, of classes that share an entry but no component."""
+        sets = sets or _Sets(group.column("s").to_pylist())
+        common = sets.common(i, k)
+        union = n[i] + n[k] - common
+        link = 100 * common >= percent * union
+        k, differ = k[link], (union - common)[link]
+        if not every:
+            joined, first = np.unique(root[k], return_index=True)
+            k, differ = k[first], differ[first]
+            root[np.isin(root, joined)] = root[i]
+        out.extend((i, m, d, True) for m, d in zip(k, differ))
+    one, two, differ, whole = (np.array(c) for c in zip(*out)) if out else (np.empty(0, np.int64),) * 4
+    one, two = ids[one.astype(np.int64)], ids[two.astype(np.int64)]
+    cols = [np.full(len(one), key[0]), np.minimum(one, two), np.maximum(one, two), differ.astype(np.int32), whole.astype(bool)]
+    return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["key", "a", "b", "differ", "whole"])
+
+
+def leftover(reps: DataFrame, linker: Linker, percent: int, only: DataFrame | None = None) -> DataFrame:
+    """PAIRS still worth a comparison of sets, of classes that share an entry but no component; with only, every such pair
+    of the entries of these keys."""
+    every, step = only is not None, "again" if only is not None else "left"
     scratch, labels, keys = linker.scratch, linker.labels, entries(reps)
     if labels is not None:
         keys = keys.join(labels, "id", "left").select("key", "slot", "id", F.coalesce("component", "id").alias("c"))
     else:
         keys = keys.select("key", "slot", "id", F.col("id").alias("c"))
+    if every:
+        keys = keys.join(broadcast_if_small(only), "key", "left_semi")
     per = keys.groupBy("key", "c").agg(F.count("*").alias("n"))
     mixed = per.groupBy("key").agg(F.count("*").alias("k"), F.max_by("c", F.struct("n", "c")).alias("most"), F.sum("n").alias("s")).where("k > 1")
     mixed = mixed.select("key", "most", F.ceil(F.col("s") / BLOCK).cast("int").alias("blocks"))
-    rows = scratch.keep(keys.join(mixed, "key"), "mixed")
-    ids = scratch.keep(rows.select("id").distinct(), "mixed-ids")
-    known = scratch.keep(linker.sketches(ids).join(reps, "id"), "sketches")
+    rows = scratch.keep(keys.join(mixed, "key"), f"mixed-{step}")
+    ids = scratch.keep(rows.select("id").distinct(), f"mixed-ids-{step}")
+    known = scratch.keep(linker.carried(ids).join(reps, "id"), f"carried-{step}")
     rows = rows.withColumn("mine", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     rows = rows.withColumn("x", F.least("mine", "other")).withColumn("y", F.greatest("mine", "other"))
@@ -361,10 +426,10 @@ def leftover(reps: DataFrame, linker: Linker, percent: int) -> DataFrame:
             cut = [0, *(np.flatnonzero(np.any([np.diff(c) != 0 for c in cols], axis=0)) + 1).tolist()]
             for lo, hi in zip(cut, cut[1:]):
                 if hi - lo > 1:
-                    yield _admitted(t.slice(lo, hi - lo), percent)
+                    yield _links(t.slice(lo, hi - lo), percent, every)
             held = t.slice(cut[-1])  # about two blocks
         if held is not None:
-            yield _admitted(held, percent)
+            yield _links(held, percent, every)
 
     parts = max(1, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    return rows.repartition(parts, *names).sortWithinPartitions(*names).mapInArrow(run, "a long, b long, differ int")
+    return rows.repartition(parts, *names).sortWithinPartitions(*names).mapInArrow(run, PAIRS)

@@ -214,6 +214,52 @@ def test_op5_minhash(spark, docs, empty, words):
     assert back == [(-1, False, None, True), (-1, True, None, True), (1, True, 1, True), (2, True, 1, False), (2, True, 1, False)]
 
 
+def _near_copies():
+    """Groups of copies with links on both sides of the threshold: of short texts, of two blocks in one entry, and of long ones."""
+    rng = random.Random(12)
+    rows = []
+    for copies, length, most in [(600, 150, 5), (40, 90, 4), (10, minhash.LONG + 300, 120), (6, minhash.LONG, 110)]:
+        base = [f"{len(rows)}w{rng.randrange(10**6)}" for _ in range(length)]
+        for _ in range(copies):
+            text = list(base)
+            for at in rng.sample(range(length), rng.randint(most // 2, most)):
+                text[at] = f"z{rng.randrange(10**9)}"
+            rows.append(" ".join(text))
+    return rows
+
+
+def test_op5_groups_around_the_threshold(spark):
+    texts = _near_copies()
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    sets = [set(zip(*[t.split()[j:] for j in range(5)])) for t in texts]
+    links = {(a, b) for a in range(len(sets)) for b in range(a) if (i := len(sets[a] & sets[b])) and 100 * i >= 80 * (len(sets[a]) + len(sets[b]) - i)}
+    root = list(range(len(sets)))
+
+    def find(x):
+        while root[x] != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    for a, b in links:
+        x, y = find(a), find(b)
+        root[max(x, y)] = min(x, y)
+    assert 20 < len({find(k) for k in range(len(sets))}) < len(sets) - 20
+    told = {r.doc_id: r.component_id for r in minhash.near_duplicates(docs, Scratch(spark, "t5g"), 5, 80).collect()}
+    assert told == {k: find(k) for k in range(len(sets))}
+    # without the first comparisons all links are found block by block: no pair comes that is none, none is lost
+    scratch = Scratch(spark, "t5l")
+    reps = scratch.keep(minhash.sign(docs, 5).withColumnRenamed("doc_id", "id").drop("h1", "h2"), "reps")
+    linker = minhash.Linker(docs, 5, 80, scratch)
+    few = scratch.keep(minhash.leftover(reps, linker, 80), "few").toPandas()
+    keys = scratch.keep(minhash.entries(reps).select("key").distinct(), "keys")
+    every = scratch.keep(minhash.leftover(reps, linker, 80, keys), "every").toPandas()
+    pairs = lambda t: list(zip(t["b"], t["a"]))
+    assert set(pairs(every[every.whole])) <= links and len(set(pairs(every))) == len(every)
+    assert len(set(pairs(every)) & links) >= 0.999 * len(links)
+    assert set(pairs(few)) <= set(pairs(every)) and len(few) < len(every) / 2
+
+
 def test_op5_different_texts_of_one_id(spark):
     """A document's links are those of all texts that come under its id, whichever of them is the least of its class."""
     say = lambda k: " ".join(f"w{k}x{j}" for j in range(100))
