@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from itertools import count
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -90,21 +92,82 @@ def latest_ticks(edges: DataFrame, ticks: DataFrame, queries: DataFrame, max_rou
     return known if states else known.groupBy("query_id", "v").agg(F.max("t").alias("ld"))
 
 
-def hops(edges: DataFrame, sources: DataFrame, max_hops: int | None = None) -> DataFrame:
-    """query_id, v, hops of the fewest edges, breadth first until nothing new is met. sources: query_id, v."""
+#: edges that one task of hops searches at once
+HOP_BLOCK = 500_000
+
+
+def _levels(labels: pa.Table, edges: pa.Table, most: int | None) -> pa.Table:
+    """query_id, v, hops, fresh: what a block's fresh labels bring, to its own vertices and, fresh, to those of other blocks."""
+    src, dst = (edges.column(c).to_numpy() for c in ("v", "dst"))
+    query, at, was, fresh = (labels.column(c).to_numpy() for c in ("query_id", "v", "hops", "fresh"))
+    ids = np.unique(np.concatenate((src, dst, at)))
+    by = np.argsort(src, kind="stable")
+    heads = np.searchsorted(ids, dst[by])
+    first = np.searchsorted(src[by], ids)
+    degree = np.searchsorted(src[by], ids, side="right") - first
+    own = np.zeros(len(ids), bool)
+    own[np.searchsorted(ids, src)] = own[np.searchsorted(ids, at)] = True
+    far, out = np.iinfo(np.int32).max, []
+    for q in np.unique(query):
+        mine = query == q
+        hops, new = np.full(len(ids), far, np.int64), np.zeros(len(ids), bool)
+        np.minimum.at(hops, np.searchsorted(ids, at[mine]), was[mine])
+        k = np.searchsorted(ids, at[mine & fresh])
+        new[k[hops[k] == was[mine & fresh]]] = True
+        open_ = np.flatnonzero(new)
+        open_ = open_[np.argsort(hops[open_], kind="stable")]
+        begins, done, front = hops[open_].copy(), 0, open_[:0]
+        level = begins[0] if len(begins) else far
+        while len(front) or done < len(open_):
+            if not len(front):
+                level = begins[done]
+            upto = np.searchsorted(begins, level, side="right")
+            joined = open_[done:upto]
+            front, done = np.unique(np.concatenate((front, joined[hops[joined] == level]))), upto
+            n = degree[front]
+            ways = np.repeat(first[front] - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
+            front = np.unique(heads[ways])
+            level += 1
+            front = front[hops[front] > level] if most is None or level <= most else front[:0]
+            hops[front] = level
+        met = np.flatnonzero(hops < far)
+        out.append((np.full(len(met), q), ids[met], hops[met].astype(np.int32), ~own[met]))
+    cols = [np.concatenate(c) for c in zip(*out)] if out else [[]] * 4
+    return pa.table([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int32(), pa.bool_()))], ["query_id", "v", "hops", "fresh"])
+
+
+def hops(edges: DataFrame, sources: DataFrame, max_hops: int | None = None, block_edges: int = HOP_BLOCK) -> DataFrame:
+    """query_id, v, hops of the fewest edges. sources: query_id, v.
+
+    Vertices are dealt into ranges that have about block_edges edges out. A round searches each range that something new has
+    reached to its end, breadth first, and hands on what leaves it, so there are as many rounds as a way changes ranges.
+    """
     rounds = Rounds(edges.sparkSession, "hops")
-    out = rounds.keep(edges.select(F.col("src").alias("v"), "dst").distinct(), "edges")
-    seen = rounds.keep(sources.select("query_id", "v", F.lit(0).alias("hops")), "seen-0")
-    frontier = seen
-    for k in count(1) if max_hops is None else range(1, max_hops + 1):
-        step = frontier.join(out, "v").select("query_id", F.col("dst").alias("v")).distinct()
-        frontier = rounds.keep(step.join(seen, ["query_id", "v"], "left_anti").withColumn("hops", F.lit(k)), f"frontier-{k}")
-        if frontier.isEmpty():
-            break
-        seen = rounds.keep(seen.unionByName(frontier), f"seen-{k}")
-        rounds.drop(f"seen-{k - 1}")
-        rounds.drop(f"frontier-{k - 1}")
-    return seen
+    out = rounds.keep(edges.select(F.col("src").cast("long").alias("v"), F.col("dst").cast("long").alias("dst")).distinct(), "edges")
+    n = -(-out.count() // block_edges)
+    cuts = out.agg(F.percentile_approx("v", [k / n for k in range(1, n)], 10_000)).first()[0] if n > 1 else []
+    block = F.size(F.filter(F.array(*map(F.lit, cuts)), lambda x: x <= F.col("v"))) if cuts else F.lit(0)
+    out = rounds.keep(out.withColumn("block", block), "blocks")
+    seen = rounds.keep(sources.select(F.col("query_id").cast("long").alias("query_id"), F.col("v").cast("long").alias("v"), F.lit(0).alias("hops")).limit(0).withColumn("block", block), "seen-0")
+    new = sources.select(F.col("query_id").cast("long").alias("query_id"), F.col("v").cast("long").alias("v"), F.lit(0).alias("hops")).distinct().withColumn("block", block)
+    new = rounds.keep(new, "new-0")
+    for k in count(1):
+        if new.isEmpty():
+            return seen.select("query_id", "v", "hops")
+        live = F.broadcast(new.select("block").distinct())  # as many rows as blocks at most
+        rows = seen.join(live, "block", "left_semi").withColumn("fresh", F.lit(False)).unionByName(new.withColumn("fresh", F.lit(True)))
+        told = rows.groupBy("block").cogroup(out.join(live, "block", "left_semi").groupBy("block")).applyInArrow(
+            lambda labels, ways: _levels(labels, ways, max_hops), "query_id long, v long, hops int, fresh boolean"
+        )
+        told = rounds.keep(told.withColumn("block", block), f"told-{k}")
+        now = seen.join(live, "block", "left_anti").unionByName(told.where("NOT fresh").drop("fresh"))
+        now = rounds.keep(now, f"seen-{k}")
+        sent = told.where("fresh").groupBy("query_id", "v", "block").agg(F.min("hops").alias("hops"))
+        known = now.select("query_id", "v", F.col("hops").alias("was"))
+        sent = sent.join(known, ["query_id", "v"], "left").where("was IS NULL OR hops < was").select("query_id", "v", "hops", "block")
+        new, seen = rounds.keep(sent, f"new-{k}"), now
+        for name in ("seen", "new", "told"):
+            rounds.drop(f"{name}-{k - 1}")
 
 
 def retrieve_ticks(labels: DataFrame, edges: DataFrame, ticks: DataFrame, parking: DataFrame, queries: DataFrame, ends: DataFrame) -> DataFrame:
